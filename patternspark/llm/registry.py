@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from . import sharding
+from . import sharding, simhash
 
-MODULES = (sharding,)
+MODULES = (simhash, sharding)
 QUERIES = {name: query for m in MODULES for name, query in m.QUERIES.items()}
 ORACLES = {name: sql for m in MODULES for name, sql in m.ORACLES.items()}
