@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from . import line_dedup, packing, quality, sharding, simhash, toxicity
+from . import bottomk, line_dedup, packing, quality, sharding, simhash, toxicity
 
-MODULES = (simhash, line_dedup, quality, toxicity, packing, sharding)
+MODULES = (simhash, line_dedup, quality, bottomk, toxicity, packing, sharding)
 QUERIES = {name: query for m in MODULES for name, query in m.QUERIES.items()}
 ORACLES = {name: sql for m in MODULES for name, sql in m.ORACLES.items()}
