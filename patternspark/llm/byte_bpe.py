@@ -14,6 +14,7 @@ import base64
 import json
 import re
 from array import array
+from functools import lru_cache
 
 from patternspark import _tokenizer_assets
 import tiktoken
@@ -72,3 +73,9 @@ class _Chunks(dict):
     def __missing__(self, chunk: str) -> bytes:
         value = self[chunk] = self._encode(" " + chunk)
         return value
+
+
+@lru_cache(maxsize=2)
+def encoder_of(name: str = VOCABULARY) -> ByteBpe:
+    """One encoder for all tasks of a Python worker, so that its cache stays warm."""
+    return ByteBpe(name)

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import durable
-from .byte_bpe import VOCABULARY, ByteBpe
+from .byte_bpe import VOCABULARY, encoder_of
 from .tables import table
 
 CAPACITY, END_ID = 1024, 2
@@ -77,7 +77,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
     end = end_id.to_bytes(4, "little")
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = ByteBpe(vocabulary)
+        encoder = encoder_of(vocabulary)
         for part in parts:
             where, out = [], [[] for _ in names[1:]]
             for row, text in enumerate(part.column(1)):
