@@ -10,7 +10,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -52,3 +52,15 @@ def discard(df: DataFrame) -> None:
         spark = df.sparkSession
         target = spark._jvm.org.apache.hadoop.fs.Path(path)
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def held(df: DataFrame, *aggregates: Column) -> tuple[DataFrame, list[int]]:
+    """A durable copy of ``df`` and integer aggregates over it, in one pass.
+
+    Writing instead of caching also cuts the plan: loops whose tables feed on each
+    other would otherwise hand the optimizer a plan that doubles every round.
+    """
+    names = [f"a{i}" for i in range(len(aggregates))]
+    seen = Observation()
+    kept = durable(df.observe(seen, *[a.alias(n) for a, n in zip(aggregates, names, strict=True)]), "held")
+    return kept, [int(seen.get[n] or 0) for n in names]
