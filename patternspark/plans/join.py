@@ -95,8 +95,12 @@ def extract(state: ReduceState, v: str) -> DataFrame:
     return state.bindings[v].df.select(F.col("id").alias(v))
 
 
-def run_component(state: ReduceState, patterns: list[int], mode: str = "adaptive", policy: str = "smallest", restrict: bool = True) -> DataFrame:
-    """The joined intermediate of one connected part."""
+def run_component(state: ReduceState, patterns: list[int], mode: str = "adaptive", policy: str = "smallest", restrict: bool = True, traced: bool = False) -> DataFrame:
+    """The joined intermediate of one connected part.
+
+    Intermediates are held and measured only where a choice is left to make, or where
+    the trace is wanted.
+    """
     remaining = [i for i in patterns if len(state.bgp[i].variables) > 1]
     variables = list(dict.fromkeys(v for i in patterns for v in state.bgp[i].variables))
     if not remaining:
@@ -110,17 +114,25 @@ def run_component(state: ReduceState, patterns: list[int], mode: str = "adaptive
         before = rows
         rows = step.apply(state.g, tp, rows, choice.pos, state.allowed(fresh) if restrict else None, count)
         remaining = [i for i in remaining if i != choice.pattern]
-        if mode == "adaptive":
+        sums = None
+        if traced or (mode == "adaptive" and len(remaining) > 1):
             rows, (count,) = held(rows, F.count(F.lit(1)))
-            state.trace.add("rtj", "join", n, choice.pattern, choice.pos, choice.motif, choice.cost, len(rows.columns), count, time.perf_counter() - began)
             if before is not None:
                 discard(before)
-            waiting = sorted({v for i in remaining for v in state.bgp[i].variables if v in rows.columns})
-            sums = list_sums(state.g, rows, waiting) if len(remaining) > 1 else None
+            if len(remaining) > 1:
+                sums = list_sums(state.g, rows, sorted({v for i in remaining for v in state.bgp[i].variables if v in rows.columns}))
+        else:
+            count = None
+        if traced:
+            state.trace.add("rtj", "join", n, choice.pattern, choice.pos, choice.motif, choice.cost, len(rows.columns), count, time.perf_counter() - began)
         n += 1
+    if not restrict:  # one-variable patterns are only in the binding sets
+        for v in variables:
+            if any(state.bgp[i].variables == (v,) for i in patterns) and v in state.bindings:
+                rows = rows.join(state.bindings[v].df.select(F.col("id").alias(v)), v, "left_semi").select(*rows.columns)
     return rows
 
 
-def run(state: ReduceState, parts: list[list[int]], mode: str = "adaptive", policy: str = "smallest", restrict: bool = True) -> DataFrame:
+def run(state: ReduceState, parts: list[list[int]], mode: str = "adaptive", policy: str = "smallest", restrict: bool = True, traced: bool = False) -> DataFrame:
     """The answers of all parts; separate parts are combined by a product."""
-    return fold(lambda a, b: a.crossJoin(b), [run_component(state, p, mode, policy, restrict) for p in parts])
+    return fold(lambda a, b: a.crossJoin(b), [run_component(state, p, mode, policy, restrict, traced) for p in parts])

@@ -14,6 +14,8 @@ import time
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,6 +24,10 @@ from ..storage import discard, held
 from . import stats, step
 from .trace import Trace
 
+#: A step that walks at most so many edges brings its rows to the driver, a bound of a few
+#: megabytes that the statistic proves; its binding sets are then local tables.  Larger
+#: steps keep everything on the executors and write to the shared folder.
+LOCAL_ROWS = 65_536
 SIDE = {"s": "sum_out", "p": "sum_pred", "o": "sum_in"}
 
 
@@ -140,7 +146,9 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
     began = time.perf_counter()
     tp = state.bgp[choice.pattern]
     found = step.matches(state.g, tp, choice.pos, state.allowed(tp.variables))
-    if len(tp.variables) > 1:
+    if choice.cost <= LOCAL_ROWS:
+        rows = _bind_locally(state, found, choice.cost)
+    elif len(tp.variables) > 1:
         found, (rows,) = held(found, F.count(F.lit(1)))
         hits = {v: found.select(F.col(v).alias("id")).distinct() for v in tp.variables}
         # The sets of one pattern do not depend on each other: their jobs run side by side.
@@ -158,6 +166,28 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
     state.trace.bindings.append({v: b.n for v, b in state.bindings.items()})
 
 
+def _bind_locally(state: ReduceState, found: DataFrame, bound: int) -> int:
+    """Binding sets of a pattern's few matches in one job; returns the number of matches."""
+    wide = found
+    for v in found.columns:
+        degrees = state.g.degrees.select(F.col("v").alias(v), F.col("d_out").alias(f"{v}.d_out"), F.col("d_in").alias(f"{v}.d_in"))
+        wide = wide.join(degrees, v, "left")
+        if as_label(state.bgp, v):
+            wide = wide.join(state.g.labels.select(F.col("p").alias(v), F.col("n").alias(f"{v}.d_lab")), v, "left")
+        else:
+            wide = wide.withColumn(f"{v}.d_lab", F.lit(0).cast("long"))
+    table = wide.toArrow()
+    for v in found.columns:
+        own = pa.table({"id": table[v], **{d: pc.fill_null(table[f"{v}.{d}"], 0) for d in ("d_out", "d_in", "d_lab")}})
+        own = own.group_by("id").aggregate([(d, "max") for d in ("d_out", "d_in", "d_lab")]).rename_columns(["id", "d_out", "d_in", "d_lab"])
+        old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in ("d_out", "d_in", "d_lab")]
+        local = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
+        state.bindings[v] = Binding(local, own.num_rows, *sums, 1 if old is None else old.occurs + 1, bound if old is None else old.expected)
+        if old is not None:
+            discard(old.df)
+    return table.num_rows
+
+
 def intersect(state: ReduceState, v: str, hits: DataFrame, bound: int | None) -> Binding:
     """The binding of ``v`` restricted to ``hits``, or made from them."""
     old = state.bindings.get(v)
