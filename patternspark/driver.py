@@ -517,3 +517,48 @@ def doc_star(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("doc_star", doc_star, "SELECT doc_id AS d, source AS s FROM documents JOIN labels USING (doc_id) WHERE lang = 'en' AND quality = 1 AND toxic = 0")
+
+
+def same_label(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of vectors of one label, counted per label: the class is shared by both patterns."""
+    g = graphs.kept(graphs.build_vectors, spark, sf_dir)
+    rows = query(g, "SELECT ?l (COUNT(*) AS ?n) { ?a label ?l . ?b label ?l FILTER(?a != ?b) } GROUP BY ?l")
+    return rows.select((key_of("l") - 1000).alias("label"), "n")
+
+
+register("same_label", same_label, "SELECT CAST(label AS BIGINT) AS label, count(*) * (count(*) - 1) AS n FROM embeddings WHERE label IS NOT NULL GROUP BY label HAVING count(*) > 1")
+
+
+def item_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = graphs.kept(graphs.build_items, spark, sf_dir)
+    return shown(g, query(g, "SELECT ?i ?t { ?i text ?t }"), {"i": "key", "t": "lex"})
+
+
+register("item_texts", item_texts, "SELECT item_id AS i, text AS t FROM benchmark")
+
+
+def label_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Out-degrees per vertex with a column for each event type."""
+    g = workloads.events_graph(spark, sf_dir)
+    named = g.typed_degrees.where("side = 'out'").select(key_of("v").alias("v"), F.element_at(F.array(*map(F.lit, graphs.EVENT_TYPES)), (key_of("p") - 99).cast("int")).alias("type"), "n")
+    return named.groupBy("v").pivot("type", graphs.EVENT_TYPES).agg(F.sum("n"))
+
+
+register("label_pivot", label_pivot, f"WITH {EVENTS} SELECT s AS v, " + ", ".join(f"nullif(count(*) FILTER (t = '{e}'), 0) AS {e}" for e in graphs.EVENT_TYPES) + " FROM ea GROUP BY s")
+register(
+    "order_summary",
+    lambda spark, d: naive.best_and_worst(order_sweep(spark, d)).select("best", "worst", "median"),
+    f"{SWEEP_SQL} SELECT min(cell_sum) AS best, max(cell_sum) AS worst, CAST(quantile_cont(cell_sum, 0.5) AS DOUBLE) AS median FROM sweep",
+)
+
+
+def sql_views(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A two-step pattern written in SQL over the registered views."""
+    from .functions import sql
+
+    sql.register(spark, workloads.star_graph(spark, sf_dir))
+    bought, nation = graphs.NAMES["bought"], graphs.NAMES["inNation"]
+    return spark.sql(f"SELECT vertex_key(n.o) AS n, count(*) AS k FROM edges b JOIN edges n ON b.s = n.s WHERE b.p = {bought} AND n.p = {nation} GROUP BY 1")
+
+
+register("sql_views", sql_views, f"WITH {BOUGHT} SELECT CAST(c_nationkey AS BIGINT) AS n, count(*) AS k FROM bought JOIN customer ON c = c_custkey GROUP BY 1")

@@ -17,7 +17,7 @@ from .storage import durable
 #: Ids of table rows are tag * 2^48 + key; literals come from a dictionary.
 TAGS = {
     "region": 1, "nation": 2, "customer": 3, "supplier": 4, "part": 5, "order": 6, "user": 7, "event": 8,
-    "document": 9, "page": 10, "conversation": 11, "host": 12, "class": 20, "predicate": 21, "literal": 32,
+    "document": 9, "page": 10, "conversation": 11, "host": 12, "vector": 13, "item": 14, "class": 20, "predicate": 21, "literal": 32,
 }
 SPAN = 1 << 48
 POSITIONS = "spo"

@@ -57,3 +57,14 @@ def adjacency(edges: DataFrame) -> DataFrame:
     inn = edges.groupBy(F.col("o").alias("v")).agg(F.sort_array(F.collect_list(F.struct("p", F.col("s").alias("nbr")))).alias("inn"))
     empty = F.array().cast("array<struct<p:bigint,nbr:bigint>>")
     return out.join(inn, "v", "full").select("v", F.coalesce("out", empty).alias("out"), F.coalesce("inn", empty).alias("inn"))
+
+
+def save_bucketed(g: Graph, name: str, buckets: int) -> None:
+    """Tables ``name_by_s``, ``name_by_o`` and ``name_degrees`` with equal bucket counts.
+
+    Joins between a binding set bucketed by id and these tables need no shuffle of
+    the edges; degrees meet either side in place.
+    """
+    g.edges.write.bucketBy(buckets, "s").sortBy("s", "p").mode("overwrite").saveAsTable(f"{name}_by_s")
+    g.edges.write.bucketBy(buckets, "o").sortBy("o", "p").mode("overwrite").saveAsTable(f"{name}_by_o")
+    g.degrees.write.bucketBy(buckets, "v").sortBy("v").mode("overwrite").saveAsTable(f"{name}_degrees")

@@ -140,6 +140,24 @@ def build_documents(spark: SparkSession, sf_dir: str) -> Graph:
     return layout.stored(edges, terms, pred)
 
 
+def build_vectors(spark: SparkSession, sf_dir: str) -> Graph:
+    """Vectors and the class of their label."""
+    names = {"label": term("predicate", 400)}
+    rows = table(spark, sf_dir, "embeddings").where("label IS NOT NULL")
+    edges = rows.select(entity("vector", "vec_id").alias("s"), F.lit(names["label"]).alias("p"), (F.lit(term("class", 1000)) + F.col("label")).alias("o"))
+    return layout.stored(edges, None, names)
+
+
+def build_items(spark: SparkSession, sf_dir: str) -> Graph:
+    """Benchmark items and their whole texts as literals: long, odd characters and all."""
+    names = {"text": term("predicate", 500)}
+    rows = table(spark, sf_dir, "benchmark").where("text IS NOT NULL")
+    null = lambda kind: F.lit(None).cast(kind)
+    facts = durable(rows.select(entity("item", "item_id").alias("s"), F.lit(names["text"]).alias("p"), F.lit("string").alias("datatype"), F.lit("").alias("lang"), F.col("text").alias("lex"), null("double").alias("num"), null("timestamp").alias("ts")), "literals")
+    terms = durable(encode.dictionary(facts), "terms")
+    return layout.stored(facts.join(terms.select("id", "datatype", "lang", "lex"), ["datatype", "lang", "lex"]).select("s", "p", F.col("id").alias("o")), terms, names)
+
+
 def build_turns(spark: SparkSession, sf_dir: str) -> Graph:
     """From each turn of a conversation to its next turn, labelled by the next turn's role."""
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role")

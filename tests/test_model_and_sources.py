@@ -153,6 +153,21 @@ def graphs_pattern(g):
     return TriplePattern("c", g.names["acctbal"], "b")
 
 
+def test_sql_functions(spark, star):
+    from patternspark.functions import sql
+
+    sql.register(spark, star)
+    rows = spark.sql("SELECT canonical_literal(x) AS y FROM VALUES ('1.50'), ('+2.0'), (' TRUE '), ('a b '), (NULL) AS t(x)").collect()
+    assert [r.y for r in rows] == ["1.5", "2", "true", "a b", None]
+    parsed = spark.sql("""SELECT n.* FROM VALUES ('<a> <b> "c d"@en .'), ('bad') AS t(x), LATERAL ntriples(x) AS n""").collect()
+    assert [tuple(r) for r in parsed] == [("<a>", "<b>", '"c d"@en')]
+    layout.save_bucketed(brute.graph(spark, [(1, 2, 3), (3, 2, 1)]), "tiny", 2)
+    joined = spark.table("tiny_by_s").join(spark.table("tiny_degrees"), F.col("s") == F.col("v"))
+    assert joined.count() == 2
+    for t in ("tiny_by_s", "tiny_by_o", "tiny_degrees"):
+        spark.sql(f"DROP TABLE {t}")
+
+
 def test_temporal(spark):
     rows = spark.createDataFrame([(1, 1, 0), (2, 1, 100), (3, 1, 900), (4, 2, 50), (5, 1, 100)], "event_id long, user_id long, t long").withColumn("ts", F.timestamp_seconds("t"))
     pairs = {(r.a, r.b) for r in temporal.interval_pairs(rows, "user_id", "ts", "event_id", 600).collect()}
