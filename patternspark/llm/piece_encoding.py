@@ -39,7 +39,7 @@ from .tables import table
 
 MODEL = "piece_bpe_32k.model"
 MARK = "▁"
-CACHE = 300_000
+CACHE = 600_000
 _UNITS = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 _RUN = re.compile(f"{MARK}*")
 
@@ -56,6 +56,13 @@ class Pieces:
         self.id = {self.text[i]: i for i in plain}
         self.score = {i: model.get_score(i) for i in plain}
         self.longest = max(len(self.text[i]) for i in plain)
+        #: Pieces spelled backwards: character -> (next characters, id of the piece that ends here or -1).
+        self.backward: dict = {}
+        for i in plain:
+            node = self.backward
+            for char in reversed(self.text[i][1:]):
+                node = node.setdefault(char, [{}, -1])[0]
+            node.setdefault(self.text[i][0], [{}, -1])[1] = i
         self.of_byte = {i: b for b, i in self.byte.items()}
 
     def spell(self, char: str) -> list[int]:
@@ -96,18 +103,30 @@ class MergeStates:
         return known
 
     def extend(self, states: list, word: str) -> None:
-        """Push the state of the prefix that is one character longer than the last."""
-        i, ids = len(states), self.pieces.id
-        if word[i - 1] not in ids:
-            states.append((1, -1))
-            return
-        for n in range(min(self.pieces.longest, i), 0, -1):
-            text = word[i - n : i]
-            piece = ids.get(text)
-            if piece is not None and self._follows(states[i - n][1], piece, text):
-                states.append((n, piece))
-                return
-        raise AssertionError(f"no piece ends {word[:i]!r}")
+        """Push the states of the prefixes that are longer than the last one on the stack."""
+        backward, text, pairs = self.pieces.backward, self.pieces.text, self._pairs
+        for i in range(len(states), len(word) + 1):
+            node, ending, j = backward, [], i
+            while j:
+                entry = node.get(word[j - 1])
+                if entry is None:
+                    break
+                j -= 1
+                node, piece = entry
+                if piece >= 0:
+                    ending.append((i - j, piece))
+            if not ending or ending[0][0] != 1:
+                states.append((1, -1))  # the last character is not in the vocabulary
+                continue
+            for state in reversed(ending):
+                n, piece = state
+                before = states[i - n][1]
+                known = pairs.get(before << 20 | piece) if before >= 0 else None
+                if known or (known is None and self._follows(before, piece, text[piece])):
+                    states.append(state)
+                    break
+            else:
+                raise AssertionError(f"no piece ends {word[:i]!r}")
 
 
 class ViterbiStates:
@@ -117,23 +136,25 @@ class ViterbiStates:
         self.pieces, self.strange = pieces, min(pieces.score.values()) - 10.0
 
     def extend(self, states: list, word: str) -> None:
-        i, ids, best = len(states), self.pieces.id, None
-        for n in range(1, min(self.pieces.longest, i) + 1):
-            piece = ids.get(word[i - n : i])
-            if piece is not None:
-                score = (states[i - n][2] if i > n else 0.0) + self.pieces.score[piece]
+        ids, scores = self.pieces.id, self.pieces.score
+        for i in range(len(states), len(word) + 1):
+            best = None
+            for n in range(1, min(self.pieces.longest, i) + 1):
+                piece = ids.get(word[i - n : i])
+                if piece is not None:
+                    score = (states[i - n][2] if i > n else 0.0) + scores[piece]
+                    if best is None or score > best[2]:
+                        best = (n, piece, score)
+            if word[i - 1] not in ids:
+                score = (states[i - 1][2] if i > 1 else 0.0) + self.strange
                 if best is None or score > best[2]:
-                    best = (n, piece, score)
-        if word[i - 1] not in ids:
-            score = (states[i - 1][2] if i > 1 else 0.0) + self.strange
-            if best is None or score > best[2]:
-                best = (1, -1, score)
-        states.append(best)
+                    best = (1, -1, score)
+            states.append(best)
 
 
 def encode_words(words: list[str], states_of: MergeStates | ViterbiStates) -> Iterator[tuple[str, list[int]]]:
     """Ids of distinct ``words``, sorted by the caller, sharing the states of common prefixes."""
-    states, last = [(0, -1, 0.0)], ""
+    states, last, spell = [(0, -1, 0.0)], "", states_of.pieces.spell
     for word in words:
         common = 0
         for a, b in zip(last, word, strict=False):
@@ -141,14 +162,17 @@ def encode_words(words: list[str], states_of: MergeStates | ViterbiStates) -> It
                 break
             common += 1
         del states[common + 1 :]
-        while len(states) <= len(word):
-            states_of.extend(states, word)
+        states_of.extend(states, word)
         ids, i = [], len(word)
         while i:
-            n, piece = states[i][0], states[i][1]
-            ids.append([piece] if piece >= 0 else states_of.pieces.spell(word[i - 1]))
+            n, piece = states[i][:2]
+            if piece >= 0:
+                ids.append(piece)
+            else:
+                ids.extend(reversed(spell(word[i - 1])))
             i -= n
-        yield word, [x for part in reversed(ids) for x in part]
+        ids.reverse()
+        yield word, ids
         last = word
 
 
