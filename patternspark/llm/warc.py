@@ -35,7 +35,7 @@ import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import fresh_path
+from ..storage import durable, fresh_path
 from .tables import table
 
 MIN_BYTES = 1000
@@ -153,7 +153,12 @@ def read_headers(archives: DataFrame, path: str) -> DataFrame:
 
 
 def resolve_revisits(headers: DataFrame, min_bytes: int = MIN_BYTES) -> DataFrame:
-    """Headers with the length and id of the original response filled in for revisits."""
+    """Headers with the length and id of the original response filled in for revisits.
+
+    The headers are written first: each archive is then read once, and Spark plans
+    the join by their true size instead of that of the list of archives.
+    """
+    headers = durable(headers, "warc-headers")
     responses = headers.where("record_type = 'response'").withColumn("refers_to", F.lit(None).cast("long"))
     originals = headers.where((F.col("record_type") == "response") & (F.col("payload_bytes") >= min_bytes))
     originals = originals.groupBy("payload_digest").agg(F.max("page_id").alias("refers_to"), F.max("payload_bytes").alias("payload_bytes"))
