@@ -1,10 +1,11 @@
 """Quality rules: counts of each text, then cross-document line frequency.
 
-Only DataFrame functions are used.  One pass over the texts leaves a small table:
-the counts, the text's 128-bit identity and for each short line its key and its
-number of words.  From it the lines that too many distinct documents of a host
-share are found; without those lines a document must still hold enough words, in
-number and in share, or it is rejected as depleted.
+Only DataFrame functions are used.  A light pass over the texts finds the lines that
+too many distinct documents of a host share; they form one short array per host.  A
+second pass joins that array to the documents, counts, and judges in place, so
+texts are never stored or moved for the verdict.  Without its frequent lines a
+document must still hold enough words, in number and in share, or it is rejected
+as depleted.
 
 A word is a maximal run of characters other than space, tab, LF, VT, FF and CR.
 Repeated words are found inside the row: the hashes of all 8-word windows are
@@ -30,7 +31,7 @@ WINDOW = 8
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS, MAX_REPEAT_PERCENT = 20, 30
 #: A line in more than this share of a host's documents is removed ...
-LINE_RATIO, MIN_DOCS = 0.05, 5
+LINE_RATIO, MIN_DOCS = 0.05, 30
 #: ... and a document must keep so many words, and this share of its words.
 KEEP_WORDS, KEEP_SHARE = 20, 0.3
 
@@ -50,23 +51,20 @@ def host_of(column: str) -> Column:
     return F.coalesce(F.concat(F.lit("="), F.col(column).cast("string")), F.lit(""))
 
 
-def measured(docs: DataFrame, text_col: str = "text", host_col: str = "source", max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
-    """``docs`` without its text, with counts, ``host``, ``text_id``, ``line_keys`` and ``line_words``."""
-    others = [F.col(f"`{c}`") for c in docs.columns if c != text_col]
-    full = docs.select(*others, host_of(host_col).alias("host"), text_of(text_col).alias("_text"))
-    full = full.withColumn("_words", words_of(F.col("_text")))
+def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
+    """``docs`` with the counts, and with ``_line_keys`` and ``_line_words`` of the short lines."""
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    full = docs.withColumn("_text", text_of(text_col)).withColumn("_words", words_of(F.col("_text")))
     full = full.withColumn("_lines", F.filter(lines_of(F.col("_text")), lambda x: F.btrim(x, F.lit(EDGE)) != ""))
     full = full.withColumn("_short", F.filter("_lines", lambda x: is_candidate(x, max_line_chars)))
     counted = full.select(
-        *others,
-        "host",
-        text_key(F.col("_text")).alias("text_id"),
-        F.size("_words").cast("long").alias("n_words"),
-        F.char_length(F.array_join("_words", "")).cast("long").alias("word_chars"),
-        symbol_count(F.col("_text")).cast("long").alias("n_symbols"),
-        (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
-        F.transform("_short", line_key).alias("line_keys"),
-        F.transform("_short", lambda x: F.size(words_of(x))).alias("line_words"),
+        *own,
+        F.size("_words").cast("long").alias("_n_words"),
+        F.char_length(F.array_join("_words", "")).cast("long").alias("_word_chars"),
+        symbol_count(F.col("_text")).cast("long").alias("_n_symbols"),
+        (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("_n_dup_lines"),
+        F.transform("_short", line_key).alias("_line_keys"),
+        F.transform("_short", lambda x: F.size(words_of(x))).alias("_line_words"),
         F.expr(
             f"CASE WHEN size(_words) >= {WINDOW} THEN transform(sequence(1, size(_words) - {WINDOW - 1}), i -> xxhash64(slice(_words, i, {WINDOW}))) END"
         ).alias("_windows"),
@@ -84,38 +82,38 @@ def measured(docs: DataFrame, text_col: str = "text", host_col: str = "source",
     covered = F.expr(
         f"aggregate(zip_with(_places, slice(_places, 2, greatest(size(_places), 1)), (p, q) -> least({WINDOW}, coalesce(q - p, {WINDOW}))), 0L, (s, x) -> s + x)"
     )
-    return repeats.withColumn("n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_windows", "_sorted", "_places")
+    return repeats.withColumn("_n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_windows", "_sorted", "_places")
 
 
-def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO, min_docs: int = MIN_DOCS) -> DataFrame:
-    """``docs`` without its text, with the counts, ``base_failed``, ``kept_words`` and ``kept``."""
-    rows = durable(measured(docs, text_col, host_col), "quality-counts")
-    frequent = frequent_lines(rows.select("host", "text_id", F.array_distinct("line_keys").alias("line_keys")), ratio, min_docs)
+def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO, min_docs: int = MIN_DOCS, max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
+    """``docs`` with the counts, ``_base_failed``, ``_kept_words`` and ``_kept``."""
+    host, text = host_of(host_col), text_of(text_col)
+    keys = F.transform(F.filter(lines_of(text), lambda x: is_candidate(x, max_line_chars)), line_key)
+    pages = durable(docs.select(host.alias("host"), text_key(text).alias("text_id"), F.array_distinct(keys).alias("line_keys")), "quality-lines")
+    frequent = frequent_lines(pages, ratio, min_docs).select(F.col("host").alias("_host"), F.col("frequent").alias("_frequent"))
+    rows = measured(docs.withColumn("_host", host).join(frequent, "_host", "left"), text_col, max_line_chars)
     lost = F.expr(
-        "aggregate(zip_with(line_keys, line_words, (k, n) -> CASE WHEN array_contains(frequent, k) THEN n ELSE 0 END), 0L, (s, n) -> s + n)"
+        "aggregate(zip_with(_line_keys, _line_words, (k, n) -> CASE WHEN array_contains(_frequent, k) THEN n ELSE 0 END), 0L, (s, n) -> s + n)"
     )
-    failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    enough = (F.col("kept_words") >= KEEP_WORDS) & (F.col("kept_words") >= F.col("n_words") * F.lit(KEEP_SHARE))
+    failed = (F.col("_n_words") < MIN_WORDS) | (100 * F.col("_n_repeat_words") > MAX_REPEAT_PERCENT * F.col("_n_words"))
+    enough = (F.col("_kept_words") >= KEEP_WORDS) & (F.col("_kept_words") >= F.col("_n_words") * F.lit(KEEP_SHARE))
     return (
-        rows.join(frequent, "host", "left")
-        .withColumn("kept_words", F.col("n_words") - F.when(F.col("frequent").isNotNull(), lost).otherwise(F.lit(0)))
-        .withColumn("base_failed", failed)
-        .withColumn("kept", ~F.col("base_failed") & enough)
-        .drop("line_keys", "line_words", "frequent")
+        rows.withColumn("_kept_words", F.col("_n_words") - F.when(F.col("_frequent").isNotNull(), lost).otherwise(F.lit(0)))
+        .withColumn("_base_failed", failed)
+        .withColumn("_kept", ~F.col("_base_failed") & enough)
+        .drop("_line_keys", "_line_words", "_frequent", "_host")
     )
 
 
 def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source") -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns."""
-    verdicts = judged(docs.select(text_col, host_col), text_col, host_col)
-    rejected = verdicts.where(~F.col("kept")).select(F.col("host").alias("_host"), F.col("text_id").alias("_text_id")).distinct()
-    keyed = docs.withColumn("_host", host_of(host_col)).withColumn("_text_id", text_key(text_of(text_col)))
-    return keyed.join(durable(rejected, "rejected"), ["_host", "_text_id"], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return judged(docs, text_col, host_col).where("_kept").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents").select("doc_id", "source", "text")
-    return judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "kept_words")
+    rows = judged(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+    names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "kept_words"]
+    return rows.select("doc_id", *[F.col(f"_{n}").alias(n) for n in names])
 
 
 OP4_SQL = f"""
