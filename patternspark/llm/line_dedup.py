@@ -24,7 +24,8 @@ from ..storage import durable
 from .site_lines import MAX_LINE_CHARS, frequent_lines, is_candidate, line_key, lines_of, text_key
 from .tables import table, text_of
 
-RATIO, MIN_PAGES = 0.05, 5
+#: Fewer pages with a line are too few to tell its rate: hosts would judge alike lines differently.
+RATIO, MIN_PAGES = 0.05, 30
 
 
 def drop_site_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:

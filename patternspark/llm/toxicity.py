@@ -35,6 +35,8 @@ from ..storage import durable
 from .tables import table
 
 MAX_ROWS, MAX_FEATURES, MIN_DOCS = 20_000, 4096, 4
+#: Standard deviations that a feature's toxic share must lie from the mean.
+MIN_STRENGTH = 4.5
 GRADES = 3
 PREFIXES = (4, 5, 6)
 CACHE = 400_000
@@ -133,7 +135,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     share = toxic / n
     counts = rows.select("toxic", F.explode("features").alias("f")).groupBy("f").agg(F.count(F.lit(1)).alias("n"), F.sum("toxic").alias("t")).where(F.col("n") >= MIN_DOCS)
     strength = F.abs(F.col("t") - F.col("n") * share) / F.sqrt(F.col("n") * (share * (1 - share)))
-    best = counts.orderBy(strength.desc(), "f").limit(max_features).collect()
+    best = counts.where(strength >= MIN_STRENGTH).orderBy(strength.desc(), "f").limit(max_features).collect()
     index = {r["f"]: i for i, r in enumerate(best)}
     telling = {r["f"] for r in best if r["t"] >= 0.9 * r["n"] and not r["f"].endswith("~")}
 
