@@ -43,6 +43,8 @@ class Binding:
     occurs: int = 1
     #: The statistic that sized the table when it was made.
     expected: int = 0
+    #: The same rows on the driver, if they are few.
+    local: pa.Table | None = None
 
 
 @dataclass
@@ -167,22 +169,31 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
 
 
 def _bind_locally(state: ReduceState, found: DataFrame, bound: int) -> int:
-    """Binding sets of a pattern's few matches in one job; returns the number of matches."""
-    wide = found
+    """Binding sets of a pattern's few matches in one job; returns the number of matches.
+
+    Variables that are local already keep the degrees they have; only new ones are
+    joined with the degree table.
+    """
+    wide, degrees = found, ("d_out", "d_in", "d_lab")
+    known = {v: state.bindings[v].local for v in found.columns if v in state.bindings and state.bindings[v].local is not None}
     for v in found.columns:
-        degrees = state.g.degrees.select(F.col("v").alias(v), F.col("d_out").alias(f"{v}.d_out"), F.col("d_in").alias(f"{v}.d_in"))
-        wide = wide.join(degrees, v, "left")
+        if v in known:
+            continue
+        wide = wide.join(state.g.degrees.select(F.col("v").alias(v), F.col("d_out").alias(f"{v}.d_out"), F.col("d_in").alias(f"{v}.d_in")), v, "left")
         if as_label(state.bgp, v):
             wide = wide.join(state.g.labels.select(F.col("p").alias(v), F.col("n").alias(f"{v}.d_lab")), v, "left")
         else:
             wide = wide.withColumn(f"{v}.d_lab", F.lit(0).cast("long"))
     table = wide.toArrow()
     for v in found.columns:
-        own = pa.table({"id": table[v], **{d: pc.fill_null(table[f"{v}.{d}"], 0) for d in ("d_out", "d_in", "d_lab")}})
-        own = own.group_by("id").aggregate([(d, "max") for d in ("d_out", "d_in", "d_lab")]).rename_columns(["id", "d_out", "d_in", "d_lab"])
-        old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in ("d_out", "d_in", "d_lab")]
-        local = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
-        state.bindings[v] = Binding(local, own.num_rows, *sums, 1 if old is None else old.occurs + 1, bound if old is None else old.expected)
+        if v in known:
+            own = known[v].filter(pc.is_in(known[v]["id"], value_set=pc.unique(table[v])))
+        else:
+            own = pa.table({"id": table[v], **{d: pc.fill_null(table[f"{v}.{d}"], 0) for d in degrees}})
+            own = own.group_by("id").aggregate([(d, "max") for d in degrees]).rename_columns(["id", *degrees])
+        old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in degrees]
+        df = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
+        state.bindings[v] = Binding(df, own.num_rows, *sums, 1 if old is None else old.occurs + 1, bound if old is None else old.expected, own)
         if old is not None:
             discard(old.df)
     return table.num_rows
