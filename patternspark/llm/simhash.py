@@ -17,6 +17,15 @@ a fingerprint makes 65 rows however large its group is.
 Classes are connected components, found by alternating star contractions whose
 tables go to the shared folder each round.
 
+``keep_one_per_class`` also links texts whose sets of five-word shingles have a
+Jaccard similarity of 0.8 or more, however many bits their fingerprints differ in.
+Candidates share a band: four of the minima of 80 permutations of the shingle
+hashes, 20 bands in all, so a pair at exactly 0.8 is missed with probability
+(1 - 0.8^4)^20 = 0.00003.  Every candidate is verified on its full shingle sets.
+A band's texts are first compared with its smallest one; then each pair of the
+band that still lies in two classes is compared, so a large group of near copies
+makes few pairs and no candidate that could join two classes is left out.
+
 Defined results: a text without words (empty, null or blank) has fingerprint 0
 and is linked like any other; a text with fewer words than a shingle is one
 shingle.  Exact copies and repeated rows share a fingerprint and so a class.  A
@@ -43,6 +52,12 @@ SEED = 42
 BUCKET = 16
 #: Shingles whose bits are counted at once; 255 rows of bytes sum without overflow.
 BLOCK = 255 * 256
+#: Shingle words and least Jaccard similarity, in per cent, of near copies.
+NEAR_WORDS, NEAR_PERCENT = 5, 80
+BANDS, BAND_ROWS = 20, 4
+#: Pairs of one text that are joined to the same copy of it.
+PIECE = 64
+_FACTORS = np.random.default_rng(SEED).integers(0, 2**64, BANDS * BAND_ROWS, np.uint64) | np.uint64(1)
 
 
 def fingerprint(raw: bytes | None, words: int = 3) -> int:
@@ -109,6 +124,91 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
     return pairs.union(stars).distinct()
 
 
+def shingle_set(raw: bytes | None, words: int = NEAR_WORDS) -> np.ndarray:
+    """Sorted distinct hashes of the shingles of ``words`` words; a shorter text is one shingle."""
+    tokens = (raw or b"").lower().split()
+    shingles = zip(*(tokens[i:] for i in range(min(words, len(tokens)))), strict=False)
+    return np.unique(np.frombuffer(b"".join([xxhash.xxh64_digest(b" ".join(s), SEED) for s in shingles]), np.uint64))
+
+
+def band_keys(hashes: np.ndarray) -> list[int]:
+    """A signed key for each band of minima; none for a text without words."""
+    if not len(hashes):
+        return []
+    least = np.full(BANDS * BAND_ROWS, 2**64 - 1, np.uint64)
+    for start in range(0, len(hashes), 4096):
+        least = np.minimum(least, (hashes[start : start + 4096, None] * _FACTORS).min(axis=0))
+    keys = [xxhash.xxh64_intdigest(row.tobytes(), i) for i, row in enumerate(least.reshape(BANDS, BAND_ROWS))]
+    return np.array(keys, np.uint64).view(np.int64).tolist()
+
+
+def sketches(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
+    """Columns ``id_col``, ``fp``, ``tid`` (a hash of the text) and ``bands``."""
+    kind = docs.schema[id_col].dataType.simpleString()
+
+    def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in parts:
+            texts = [x.as_py() for x in part.column(2)]
+            fps = np.fromiter((fingerprint(x, words) for x in texts), np.uint64, part.num_rows)
+            bands = pa.array([band_keys(shingle_set(x)) for x in texts], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(fps.view(np.int64)), part.column(1), bands], ["id", "fp", "tid", "bands"])
+
+    raw = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
+    return raw.mapInArrow(batches, f"id {kind}, fp long, tid long, bands array<long>").withColumnRenamed("id", id_col)
+
+
+def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The rows of ``pairs`` (``a``, ``b``, ``fa``, ``fb``) whose texts are near copies.
+
+    ``texts`` has ``tid`` and ``raw``.  A text in many pairs is joined as several
+    copies, one for about ``PIECE`` of them, so that no task gets all its pairs.
+    """
+    pairs = durable(pairs, "candidates")
+    ids = pairs.select(F.col("a").alias("tid")).union(pairs.select(F.col("b").alias("tid"))).distinct()
+    bodies = durable(texts.join(ids, "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
+    wide = pairs
+    for side in ("a", "b"):
+        copies = F.expr(f"cast(ceil(count(*) / {PIECE}) as int)").alias("_copies")
+        busy = durable(pairs.groupBy(side).agg(copies).where("_copies > 1"), "busy-texts")
+        dealt = F.coalesce("_copies", F.lit(1))
+        own = bodies.select(F.col("tid").alias(side), F.col("raw").alias("r" + side)).join(F.broadcast(busy), side, "left")
+        own = own.select(side, "r" + side, F.explode(F.sequence(F.lit(0), dealt - 1)).alias("_slot"))
+        slot = F.pmod(F.xxhash64("a", "b"), dealt).cast("int")
+        wide = wide.join(F.broadcast(busy), side, "left").withColumn("_slot", slot).drop("_copies").join(own, [side, "_slot"]).drop("_slot")
+
+    def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in parts:
+            near, known = [], (None, None)
+            for a, ra, rb in zip(part.column(0).to_pylist(), part.column(4), part.column(5), strict=True):
+                if known[0] != a:
+                    known = (a, shingle_set(ra.as_py()))
+                x, y = known[1], shingle_set(rb.as_py())
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                near.append(100 * both >= NEAR_PERCENT * (len(x) + len(y) - both))
+            yield part.select(["a", "b", "fa", "fb"]).filter(pa.array(near, pa.bool_()))
+
+    return wide.select("a", "b", "fa", "fb", "ra", "rb").mapInArrow(batches, "a long, b long, fa long, fb long")
+
+
+def near_copy_links(rows: DataFrame, texts: DataFrame) -> DataFrame:
+    """Fingerprint pairs ``a``, ``b`` that connect all verified near copies, from ``tid``, ``fp``, ``bands``."""
+    keyed = durable(rows.dropDuplicates(["tid"]).select("tid", "fp", F.explode("bands").alias("key")), "bands")
+    first = keyed.groupBy("key").agg(F.min(F.struct("tid", "fp")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    members = durable(keyed.join(first.select("key", "first"), "key"), "band-members")
+    discard(keyed)
+    stars = members.where("tid > first.tid").selectExpr("first.tid a", "tid b", "first.fp fa", "fp fb").distinct()
+    near = durable(verified(stars, texts), "near-copies")
+    star = components(near)
+    rooted = durable(members.join(star, members["tid"] == star["node"], "left").select("key", "tid", "fp", "first", F.coalesce("root", "tid").alias("root")), "rooted-members")
+    heads = rooted.where("tid = first.tid").select("key", F.col("root").alias("head"))
+    placed = durable(rooted.join(heads, "key"), "placed-members")
+    left, right = placed.where("root != head").alias("x"), placed.where("tid != first.tid").alias("y")
+    apart = F.expr("x.key = y.key AND x.root != y.root AND (y.root = y.head OR x.tid < y.tid)")
+    rest = left.join(right, apart).selectExpr("x.tid a", "y.tid b", "x.fp fa", "y.fp fb")
+    rest = rest.selectExpr("least(a, b) a", "greatest(a, b) b", "if(a < b, fa, fb) fa", "if(a < b, fb, fa) fb").distinct()
+    return near.union(verified(rest, texts)).select(F.col("fa").alias("a"), F.col("fb").alias("b")).where("a != b")
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Connected components of edges ``a``, ``b``: a row ``node``, ``root`` for each node but the roots.
 
@@ -138,11 +238,18 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.expr("bit_xor(xxhash64(a, b))")).first())
 
 
-def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, bucket: int = BUCKET) -> DataFrame:
-    """``id_col``, ``fp`` and ``component_id``, the smallest id of the document's class."""
-    rows = durable(fingerprints(docs, id_col, text_col, words), "fingerprints")
+def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, bucket: int = BUCKET, near_copies: bool = False) -> DataFrame:
+    """``id_col``, ``fp`` and ``component_id``, the smallest id of the document's class.
+
+    With ``near_copies``, texts with similar shingle sets are linked as well.
+    """
+    rows = durable((sketches if near_copies else fingerprints)(docs, id_col, text_col, words), "fingerprints")
     fps = durable(rows.groupBy("fp").agg(F.min(id_col).alias("first")), "distinct-fingerprints")
-    star = components(links(fps.select("fp"), bucket))
+    linked = links(fps.select("fp"), bucket)
+    if near_copies:
+        texts = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
+        linked = linked.union(near_copy_links(rows, texts))
+    star = components(linked)
     rooted = fps.join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     smallest = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     return rows.join(rooted.join(smallest, "root").select("fp", "component_id"), "fp").select(id_col, "fp", "component_id")
@@ -150,7 +257,7 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
 
 def keep_one_per_class(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with one row of each near-duplicate class; rows without an id stay."""
-    classes = near_duplicate_classes(docs, id_col, text_col)
+    classes = near_duplicate_classes(docs, id_col, text_col, near_copies=True)
     kept = classes.where(F.col(id_col) == F.col("component_id")).select(F.col(id_col).alias("_kept")).distinct()
     with_id = docs.join(kept, docs[id_col] == kept["_kept"], "left_semi").dropDuplicates([id_col])
     return with_id.unionByName(docs.where(F.col(id_col).isNull()))

@@ -130,6 +130,38 @@ def test_simhash_keeps_one(spark, edges):
     assert sorted(map(str, (r.doc_id for r in simhash.keep_one_per_class(nulls).collect()))) == ["3", "None"]
 
 
+def test_near_copies_go(spark):
+    """Pairs at five-word similarity 0.8 or more end in one class, however many bits differ; others stay apart."""
+    rng, texts = random.Random(9), []
+    for i in range(30):
+        words = prose(100 + i, 400).split()
+        texts.append(" ".join(words))
+        for _ in range(2):
+            copy = list(words)
+            for at in rng.sample(range(400), 4 if i < 20 else 60):
+                copy[at] = f"new{rng.randrange(10**6)}"
+            texts.append(" ".join(copy))
+    sets = [set(zip(*(t.split()[k:] for k in range(5)), strict=False)) for t in texts]
+    parent = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i + 1, len(texts)):
+            if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                parent = [parent[i] if p == parent[j] else p for p in parent]
+    assert len(set(parent)) == 20 + 3 * 10
+    kept = simhash.keep_one_per_class(table(spark, texts)).collect()
+    assert sorted(r.doc_id for r in kept) == sorted(set(parent))
+
+
+def test_near_copies_of_a_chain(spark):
+    """A band's texts that are far from its smallest one are still compared with each other."""
+    words, texts = prose(7, 400).split(), []
+    for i in range(12):
+        texts.append(" ".join(words))
+        for at in range(i * 32, i * 32 + 32, 4):
+            words[at] = f"step{at}"
+    assert [r.doc_id for r in simhash.keep_one_per_class(table(spark, texts)).collect()] == [0]
+
+
 # Lines and quality.
 def test_line_dedup(spark):
     rows = [(i, f"Menu | Home\nbody {i} {prose(i, 8)}\n  menu | home \t\n\nFooter", "en", "a", 0) for i in range(40)]
