@@ -5,8 +5,9 @@ the rule's path; the longest fitting rule decides.  Other urls are judged by rul
 that Spark's FP-growth mines from labelled urls: combinations of url tokens (host
 and its suffixes, path words, query keys, scheme) that imply a block label.  Rules
 below the support or confidence bounds go, and so does a rule that a shorter rule
-covers with no less confidence.  At support share s and m tokens a url there are
-at most 2^m / s rules; they travel to the tasks as an inverted index from token to
+covers with no less confidence.  Urls are mined with all their tokens; those below
+the support bound are dropped first, which changes no frequent combination.  At
+support share s and m frequent tokens a url there are at most 2^m / s rules; they travel to the tasks as an inverted index from token to
 rules, and a url fires a rule when as many of its tokens name the rule as it has.
 
 Defined results: a null url, or one without ``://``, has an empty host and path,
@@ -17,6 +18,7 @@ columns are ignored.
 
 from __future__ import annotations
 
+import math
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 
@@ -37,8 +39,6 @@ RULES = [
     ("com", "/de/", "block"),
 ]
 MIN_SUPPORT, MIN_PAGES, MIN_CONFIDENCE = 0.001, 10, 0.5
-#: Tokens of a labelled url that mining takes, so that a url has at most 2^12 combinations.
-MAX_TOKENS = 12
 BLOCK = "=block"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -81,11 +81,16 @@ def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence:
     A rule's tokens and the block label must meet in ``min_support`` of the labelled
     urls and in ``min_pages`` of them.
     """
-    tokens = F.slice("tokens", 1, MAX_TOKENS)
-    baskets = durable(labelled.select(F.when(F.col("blocked"), F.concat(tokens, F.array(F.lit(BLOCK)))).otherwise(tokens).alias("items")), "baskets")
-    n = baskets.count()
+    tokens = F.col("tokens")
+    whole = durable(labelled.select(F.when(F.col("blocked"), F.concat(tokens, F.array(F.lit(BLOCK)))).otherwise(tokens).alias("items")), "whole-baskets")
+    n = whole.count()
     if n < min_pages:
         return []
+    # One less than the bound asks: pruning must not drop what FP-growth, which draws the line, would keep.
+    least = math.ceil(max(min_support * n, min_pages)) - 1
+    often = whole.select(F.explode("items").alias("item")).groupBy("item").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least)
+    frequent = {r["item"] for r in often.select("item").collect()}
+    baskets = durable(whole.select(F.array_intersect("items", F.lit(sorted(frequent)).cast("array<string>")).alias("items")), "baskets")
     found = FPGrowth(itemsCol="items", minSupport=max(min_support, min_pages / n), minConfidence=min_confidence).fit(baskets).associationRules
     rules = found.where(F.col("consequent") == F.array(F.lit(BLOCK))).select("antecedent", "confidence").collect()
     return prune([(tuple(sorted(r["antecedent"])), float(r["confidence"])) for r in rules])

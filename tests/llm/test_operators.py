@@ -247,6 +247,16 @@ def test_mined_rules(spark):
     assert url_rules.mine(labelled.limit(0)) == []
 
 
+def test_rules_of_long_urls(spark):
+    """Query keys behind many path words are mined, and confidence counts the urls that fire."""
+    slug = lambda i: "/".join(f"w{i}x{k}" for k in range(12))
+    urls = [(f"http://site.net/{slug(i)}?ref=x", True) for i in range(20)] + [(f"http://site.net/{slug(100 + i)}", False) for i in range(40)]
+    urls += [(f"http://site.net/p?ref=x&n{i}=1", False) for i in range(5)]
+    u = F.col("url")
+    labelled = spark.createDataFrame(urls, "url string, blocked boolean").select(url_rules.tokens_of(u, url_rules.host_of(u), url_rules.path_of(u)).alias("tokens"), "blocked")
+    assert dict(url_rules.mine(labelled, min_pages=5)) == {("key=ref",): 0.8}
+
+
 # Bottom-k.
 def shingles(text: str) -> set:
     w = text.encode().lower().split()
