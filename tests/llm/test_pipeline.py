@@ -31,6 +31,16 @@ def test_stages_keep_the_columns_and_only_drop_rows(spark, sf):
     assert packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 1024").isEmpty()
 
 
+DOCS = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_lines_of_a_small_host_are_cut(spark, sf):
+    """The share of a host's texts decides, also with fewer than thirty texts."""
+    rows = [(i, f"Menu | Home\nbody {i}", "en", "small", 0) for i in range(12)] + [(50, "Menu | Home\nalone", "en", "one", 0)]
+    cut = {r.doc_id: r.text for r in corpus_pipeline.site_lines(spark, spark.createDataFrame(rows, DOCS), sf).collect()}
+    assert cut == {**{i: f"body {i}" for i in range(12)}, 50: "Menu | Home\nalone"}
+
+
 def test_native_operators_use_no_python():
     """The modules of the native operators hold no Python function that runs on executors."""
     folder = Path(corpus_pipeline.__file__).parent / "patternspark" / "llm"
