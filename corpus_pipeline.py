@@ -20,7 +20,7 @@ MIN_TEXTS = 2
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rules or line depletion reject go."""
-    return quality.keep_quality(docs)
+    return quality.keep_quality(docs, min_docs=MIN_TEXTS)
 
 
 def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -105,14 +105,14 @@ def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ra
     )
 
 
-def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source") -> DataFrame:
+def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns.
 
     A column that Spark must not evaluate twice stands between the counts and the
     filter; pushed below them, the filter would hold every count's expression many
     times over.
     """
-    rows = judged(docs, text_col, host_col).withColumn("_barrier", F.spark_partition_id())
+    rows = judged(docs, text_col, host_col, min_docs=min_docs).withColumn("_barrier", F.spark_partition_id())
     return rows.where(F.col("_kept") & (F.col("_barrier") >= 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 

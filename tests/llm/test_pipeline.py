@@ -41,6 +41,15 @@ def test_lines_of_a_small_host_are_cut(spark, sf):
     assert cut == {**{i: f"body {i}" for i in range(12)}, 50: "Menu | Home\nalone"}
 
 
+def test_depleted_pages_of_a_small_host_go(spark, sf):
+    """Pages made of lines that stand on every page of a host are rejected at any size of the host."""
+    menu = "\n".join(f"shared line number {k} of the site" for k in range(8))
+    own = lambda i: " ".join(f"word{i}x{k}" for k in range(90))
+    rows = [(i, f"{menu}\nown {i}", "en", "small", 0) for i in range(8)] + [(20 + i, f"{menu}\n{own(i)}", "en", "small", 0) for i in range(3)]
+    kept = corpus_pipeline.quality_rules(spark, spark.createDataFrame(rows, DOCS), sf)
+    assert sorted(r.doc_id for r in kept.collect()) == [20, 21, 22]
+
+
 def test_native_operators_use_no_python():
     """The modules of the native operators hold no Python function that runs on executors."""
     folder = Path(corpus_pipeline.__file__).parent / "patternspark" / "llm"
