@@ -14,13 +14,13 @@ from patternspark.llm.tables import table
 from patternspark.storage import durable
 
 
-#: Distinct texts of a host that a repeated line needs; beyond that the share alone decides.
+#: Distinct texts of a host that a repeated line, however long, needs; beyond that the share alone decides.
 MIN_TEXTS = 2
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rules or line depletion reject go."""
-    return quality.keep_quality(docs, min_docs=MIN_TEXTS)
+    return quality.keep_quality(docs, min_docs=MIN_TEXTS, max_line_chars=None)
 
 
 def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,7 +30,7 @@ def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def site_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that a host repeats are cut; every document stays."""
-    cut = line_dedup.drop_site_lines(docs, min_pages=MIN_TEXTS).drop("_dropped")
+    cut = line_dedup.drop_site_lines(docs, min_pages=MIN_TEXTS, max_line_chars=None).drop("_dropped")
     return cut.withColumn("n_chars", F.char_length("text").cast("long"))
 
 

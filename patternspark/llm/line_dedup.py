@@ -28,7 +28,7 @@ from .tables import table, text_of
 RATIO, MIN_PAGES = 0.05, 30
 
 
-def drop_site_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
+def drop_site_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
     """``docs`` with site boilerplate cut from the text, and its number of lines in ``_dropped``."""
     host = F.coalesce(F.concat(F.lit("="), F.col(host_col).cast("string")), F.lit(""))
     text = text_of(text_col)

@@ -51,7 +51,7 @@ def host_of(column: str) -> Column:
     return F.coalesce(F.concat(F.lit("="), F.col(column).cast("string")), F.lit(""))
 
 
-def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
+def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
     """``docs`` with the counts, and with ``_line_keys`` and ``_line_words`` of the short lines."""
     own = [F.col(f"`{c}`") for c in docs.columns]
     full = docs.withColumn("_text", text_of(text_col)).withColumn("_words", words_of(F.col("_text")))
@@ -85,7 +85,7 @@ def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int = MAX_
     return repeats.withColumn("_n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_windows", "_sorted", "_places")
 
 
-def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO, min_docs: int = MIN_DOCS, max_line_chars: int = MAX_LINE_CHARS) -> DataFrame:
+def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO, min_docs: int = MIN_DOCS, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
     """``docs`` with the counts, ``_base_failed``, ``_kept_words`` and ``_kept``."""
     host, text = host_of(host_col), text_of(text_col)
     keys = F.transform(F.filter(lines_of(text), lambda x: is_candidate(x, max_line_chars)), line_key)
@@ -105,14 +105,14 @@ def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ra
     )
 
 
-def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS) -> DataFrame:
+def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns.
 
     A column that Spark must not evaluate twice stands between the counts and the
     filter; pushed below them, the filter would hold every count's expression many
     times over.
     """
-    rows = judged(docs, text_col, host_col, min_docs=min_docs).withColumn("_barrier", F.spark_partition_id())
+    rows = judged(docs, text_col, host_col, min_docs=min_docs, max_line_chars=max_line_chars).withColumn("_barrier", F.spark_partition_id())
     return rows.where(F.col("_kept") & (F.col("_barrier") >= 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 

@@ -27,8 +27,10 @@ def normal(line: Column) -> Column:
     return F.lower(F.btrim(line, F.lit(EDGE)))
 
 
-def is_candidate(line: Column, max_chars: int) -> Column:
-    return (F.btrim(line, F.lit(EDGE)) != "") & (F.char_length(line) <= max_chars)
+def is_candidate(line: Column, max_chars: int | None) -> Column:
+    """Lines that may be templates: not blank and, unless ``max_chars`` is None, not longer."""
+    filled = F.btrim(line, F.lit(EDGE)) != ""
+    return filled if max_chars is None else filled & (F.char_length(line) <= max_chars)
 
 
 def line_key(line: Column) -> Column:

@@ -50,6 +50,15 @@ def test_depleted_pages_of_a_small_host_go(spark, sf):
     assert sorted(r.doc_id for r in kept.collect()) == [20, 21, 22]
 
 
+def test_long_lines_are_judged(spark, sf):
+    """A notice of more than 200 characters goes like any line, and counts towards depletion."""
+    notice = " ".join(f"notice{k}" for k in range(80))
+    rows = [(i, f"{notice}\nbody {i}", "en", "big", 0) for i in range(40)]
+    docs = spark.createDataFrame(rows, DOCS)
+    assert {r.doc_id: r.text for r in corpus_pipeline.site_lines(spark, docs, sf).collect()} == {i: f"body {i}" for i in range(40)}
+    assert corpus_pipeline.quality_rules(spark, docs, sf).isEmpty()
+
+
 def test_native_operators_use_no_python():
     """The modules of the native operators hold no Python function that runs on executors."""
     folder = Path(corpus_pipeline.__file__).parent / "patternspark" / "llm"
