@@ -243,6 +243,13 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
 
     With ``near_copies``, texts with similar shingle sets are linked as well.
     """
+    rows, rooted = _rooted(docs, id_col, text_col, words, bucket, near_copies)
+    smallest = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
+    return rows.join(rooted.join(smallest, "root").select("fp", "component_id"), "fp").select(id_col, "fp", "component_id")
+
+
+def _rooted(docs: DataFrame, id_col: str, text_col: str, words: int, bucket: int, near_copies: bool) -> tuple[DataFrame, DataFrame]:
+    """The sketched rows, and of each ``fp`` its smallest id ``first`` and its class ``root``."""
     rows = durable((sketches if near_copies else fingerprints)(docs, id_col, text_col, words), "fingerprints")
     fps = durable(rows.groupBy("fp").agg(F.min(id_col).alias("first")), "distinct-fingerprints")
     linked = links(fps.select("fp"), bucket)
@@ -250,16 +257,21 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
         texts = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
         linked = linked.union(near_copy_links(rows, texts))
     star = components(linked)
-    rooted = fps.join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    smallest = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
-    return rows.join(rooted.join(smallest, "root").select("fp", "component_id"), "fp").select(id_col, "fp", "component_id")
+    return rows, fps.join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
 
 
 def keep_one_per_class(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one row of each near-duplicate class; rows without an id stay."""
-    classes = near_duplicate_classes(docs, id_col, text_col, near_copies=True)
-    kept = classes.where(F.col(id_col) == F.col("component_id")).select(F.col(id_col).alias("_kept")).distinct()
-    with_id = docs.join(kept, docs[id_col] == kept["_kept"], "left_semi").dropDuplicates([id_col])
+    """``docs`` with one row of each near-duplicate class; rows without an id stay.
+
+    The smallest id stays, and of several texts under it the one with the smallest
+    fingerprint and text hash, so an id that two classes share loses neither.
+    """
+    rows, rooted = _rooted(docs, id_col, text_col, 3, BUCKET, True)
+    named = rows.join(rooted.select("fp", "root"), "fp").where(F.col(id_col).isNotNull())
+    least = named.groupBy("root").agg(F.min(F.struct(F.col(id_col).alias("id"), "fp", "tid")).alias("least"))
+    kept = durable(least.select(F.col("least.id").alias("_kept"), F.col("least.tid").alias("_kept_tid")), "kept-rows")
+    chosen = (docs[id_col] == kept["_kept"]) & (F.xxhash64(docs[text_col]) == kept["_kept_tid"])
+    with_id = docs.join(kept, chosen, "left_semi").dropDuplicates([id_col, text_col])
     return with_id.unionByName(docs.where(F.col(id_col).isNull()))
 
 

@@ -162,6 +162,14 @@ def test_near_copies_of_a_chain(spark):
     assert [r.doc_id for r in simhash.keep_one_per_class(table(spark, texts)).collect()] == [0]
 
 
+def test_classes_that_share_an_id(spark):
+    """Each class keeps exactly one row, also when its only row bears an id of another class."""
+    texts = [prose(31, 100), prose(32, 100), prose(33, 100)]
+    rows = [(1, texts[0], "en", "s", 0), (1, texts[1], "en", "s", 0), (1, texts[1], "en", "s", 0), (2, texts[2], "en", "s", 0), (3, texts[0], "en", "s", 0)]
+    kept = simhash.keep_one_per_class(spark.createDataFrame(rows, DOCS)).collect()
+    assert sorted((r.doc_id, r.text) for r in kept) == sorted([(1, texts[0]), (1, texts[1]), (2, texts[2])])
+
+
 # Lines and quality.
 def test_line_dedup(spark):
     rows = [(i, f"Menu | Home\nbody {i} {prose(i, 8)}\n  menu | home \t\n\nFooter", "en", "a", 0) for i in range(40)]
