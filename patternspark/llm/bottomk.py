@@ -26,45 +26,23 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .tables import partition_count, table, text_of
+from .shingles import shingle_hashes, word_hashes
+from .tables import partition_count, table, valid_text_of
 
 K, WORDS = 128, 5
-CACHE = 400_000
-_MULTIPLIERS = np.array([2 * xxhash.xxh64_intdigest(b"shingle", i) % 2**64 + 1 for i in range(64)], np.uint64)
-
-
-class _WordHashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        value = self[word] = xxhash.xxh64_intdigest(word)
-        return value
 
 
 class Sketcher:
     """Sketches of texts; hashes of words are cached."""
 
     def __init__(self, k: int = K, words: int = WORDS):
-        self.k, self.words, self.hashes = k, words, _WordHashes()
+        self.k, self.words, self.hashes = k, words, word_hashes()
 
     def sketch(self, text: str | None) -> np.ndarray:
-        tokens = (text or "").encode("utf-8", "surrogatepass").lower().split()
-        if not tokens:
-            return np.zeros(0, np.uint64)
-        if len(self.hashes) > CACHE:
-            self.hashes.clear()
-        h = np.fromiter(map(self.hashes.__getitem__, tokens), np.uint64, len(tokens))
-        width = min(self.words, len(h))
-        n = len(h) - width + 1
-        mixed = np.full(n, width, np.uint64)
-        for i in range(width):
-            mixed += h[i : i + n] * _MULTIPLIERS[i]
-        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-            mixed = (mixed ^ (mixed >> np.uint64(shift))) * np.uint64(factor)
-        mixed ^= mixed >> np.uint64(31)
-        return np.unique(mixed)[: self.k]
+        return shingle_hashes((text or "").encode("utf-8", "surrogatepass").lower().split(), self.words, self.hashes)[: self.k]
 
 
 def merge(sketches: list[np.ndarray], k: int = K) -> np.ndarray:
@@ -113,7 +91,7 @@ def fingerprint_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str
             columns = [part.column(0), pa.array(map(to_text, made), pa.string()), pa.array([distinct_shingles(s, k) for s in made], pa.float64())]
             yield pa.RecordBatch.from_arrays(columns, ["id", "fingerprint", "n_shingles"])
 
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    rows = docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text"))
     return rows.mapInArrow(batches, f"id {kind}, fingerprint string, n_shingles double").withColumnRenamed("id", id_col)
 
 
@@ -159,7 +137,7 @@ def in_id_ranges(docs: DataFrame, id_col: str, text_col: str, ranges: int) -> Da
         at = np.searchsorted(lows, values).clip(0, len(lows) - 1)
         return pd.Series(np.where((lows[at] == values) & ~ids.isna().to_numpy(), befores[at], -1).astype(np.int32))
 
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), valid_text_of(text_col).alias("text"))
     places = rows.select("*", range_of("id").alias("own"), range_before("id").alias("before"))
     spread = places.select(
         "id",
@@ -218,5 +196,16 @@ def op5_bottom_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return next_pairs(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op5_bottom_k": op5_bottom_k}
-ORACLES: dict[str, str] = {}
+def edited_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of the pairs that SQL can say: sizes and the hash of the edited text."""
+    return op5_bottom_k(spark, sf_dir).select("doc_id", "n_chars", "edited_sha256")
+
+
+EDITED_SQL = """
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+p AS (SELECT doc_id, t, coalesce(lead(t) OVER (ORDER BY doc_id), first_value(t) OVER (ORDER BY doc_id)) AS u, length(t) // 4 AS q FROM d)
+SELECT doc_id, length(t) AS n_chars, sha256(t[1:length(t) - q] || u[1:q]) AS edited_sha256 FROM p
+"""
+
+QUERIES = {"op5_bottom_k": op5_bottom_k, "edited_texts": edited_texts}
+ORACLES: dict[str, str] = {"edited_texts": EDITED_SQL}

@@ -20,8 +20,9 @@ from patternspark import _tokenizer_assets
 import tiktoken
 from tokenizers import Tokenizer
 
+from .shingles import Bounded
+
 VOCABULARY = "byte_bpe_50k"
-CACHE = 400_000
 _SPACE_BLANK = re.compile(r" \s")
 _FAR = re.compile("[^\x00-ɏ]")
 
@@ -38,7 +39,8 @@ class ByteBpe:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self._near = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
         self._split = re.compile("(" + "|".join(map(re.escape, self._special)) + ")") if self._special else None
-        self._cache = _Chunks(self._plain)
+        #: Chunk without its leading space -> packed ids of the chunk with it.
+        self._cache = Bounded(lambda chunk: self._plain(" " + chunk))
 
     def _plain(self, text: str) -> bytes:
         """Ids of a text without special strings; far scripts go to the first library."""
@@ -50,8 +52,6 @@ class ByteBpe:
         if _SPACE_BLANK.search(text):
             return self._plain(text)
         first, *rest = text.split(" ")
-        if len(self._cache) > CACHE:
-            self._cache.clear()
         if text.endswith(" "):
             return self._plain(text)
         return (self._plain(first) if first else b"") + b"".join(map(self._cache.__getitem__, rest))
@@ -64,17 +64,6 @@ class ByteBpe:
         )
 
 
-class _Chunks(dict):
-    """Chunk without its leading space -> packed ids of the chunk with it."""
-
-    def __init__(self, encode):
-        self._encode = encode
-
-    def __missing__(self, chunk: str) -> bytes:
-        value = self[chunk] = self._encode(" " + chunk)
-        return value
-
-
 @lru_cache(maxsize=2)
 def encoder_of(name: str = VOCABULARY) -> ByteBpe:
     """One encoder for all tasks of a Python worker, so that its cache stays warm."""

@@ -18,6 +18,19 @@ def text_of(column: str) -> Column:
     return F.coalesce(F.col(column), F.lit(""))
 
 
+def spare_name(df: DataFrame, name: str) -> str:
+    """``name``, or with further marks in front where ``df`` has a column of that name."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
+def valid_text_of(column: str) -> Column:
+    """The text for Python: null read as empty, bytes that are not UTF-8 as U+FFFD."""
+    return F.make_valid_utf8(text_of(column))
+
+
 def gapless_rank(rows: DataFrame, group: str, order: list[str], out: str, buckets: int) -> DataFrame:
     """Number the rows of every ``group`` from 0 without gaps, however large a group is.
 
