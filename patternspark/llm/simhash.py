@@ -19,12 +19,16 @@ tables go to the shared folder each round.
 
 ``keep_one_per_class`` also links texts whose sets of five-word shingles have a
 Jaccard similarity of 0.8 or more, however many bits their fingerprints differ in.
-Candidates share a band: four of the minima of 80 permutations of the shingle
-hashes, 20 bands in all, so a pair at exactly 0.8 is missed with probability
-(1 - 0.8^4)^20 = 0.00003.  Every candidate is verified on its full shingle sets.
-A band's texts are first compared with its smallest one; then each pair of the
-band that still lies in two classes is compared, so a large group of near copies
-makes few pairs and no candidate that could join two classes is left out.
+Candidates share a band: eight of the minima of 256 permutations of the shingle
+hashes, 32 bands in all, so a pair at exactly 0.8 is missed with probability
+(1 - 0.8^8)^32 = 0.003 and one at 0.85 with 0.00002.  Two exact bounds and the
+minima's bits then spare most false candidates: shingles that no other candidate
+has are common to no pair, so a text with more than a fifth of them is near none.
+Every pair left is verified on its full shingle sets.  A band's texts are first
+compared with the one that shares most bands with others, mostly the text that
+the copies were made from; then each pair of the band that still lies in two
+classes is compared, so a large group of near copies makes few pairs and no
+candidate that could join two classes is left out.
 
 Defined results: a text without words (empty, null or blank) has fingerprint 0
 and is linked like any other; a text with fewer words than a shingle is one
@@ -43,7 +47,9 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.step import small
 from ..storage import discard, durable
+from .shingles import shingle_hashes, word_hashes
 from .tables import table
 
 BITS, HALF, MAX_BITS = 64, 32, 2
@@ -54,7 +60,9 @@ BUCKET = 16
 BLOCK = 255 * 256
 #: Shingle words and least Jaccard similarity, in per cent, of near copies.
 NEAR_WORDS, NEAR_PERCENT = 5, 80
-BANDS, BAND_ROWS = 20, 4
+BANDS, BAND_ROWS = 32, 8
+#: A near copy has at most so many of the 256 minima's bits different, but for one pair at 0.8 in ten million.
+MAX_UNLIKE = 51
 #: Pairs of one text that are joined to the same copy of it.
 PIECE = 64
 _FACTORS = np.random.default_rng(SEED).integers(0, 2**64, BANDS * BAND_ROWS, np.uint64) | np.uint64(1)
@@ -124,65 +132,91 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
     return pairs.union(stars).distinct()
 
 
-def shingle_set(raw: bytes | None, words: int = NEAR_WORDS) -> np.ndarray:
-    """Sorted distinct hashes of the shingles of ``words`` words; a shorter text is one shingle."""
-    tokens = (raw or b"").lower().split()
-    shingles = zip(*(tokens[i:] for i in range(min(words, len(tokens)))), strict=False)
-    return np.unique(np.frombuffer(b"".join([xxhash.xxh64_digest(b" ".join(s), SEED) for s in shingles]), np.uint64))
-
-
-def band_keys(hashes: np.ndarray) -> list[int]:
-    """A signed key for each band of minima; none for a text without words."""
-    if not len(hashes):
-        return []
+def minima(hashes: np.ndarray) -> np.ndarray:
+    """The least value of the hashes under each permutation."""
     least = np.full(BANDS * BAND_ROWS, 2**64 - 1, np.uint64)
-    for start in range(0, len(hashes), 4096):
-        least = np.minimum(least, (hashes[start : start + 4096, None] * _FACTORS).min(axis=0))
-    keys = [xxhash.xxh64_intdigest(row.tobytes(), i) for i, row in enumerate(least.reshape(BANDS, BAND_ROWS))]
-    return np.array(keys, np.uint64).view(np.int64).tolist()
+    for start in range(0, len(hashes), 1024):
+        least = np.minimum(least, (hashes[start : start + 1024, None] * _FACTORS).min(axis=0))
+    return least
 
 
 def sketches(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
-    """Columns ``id_col``, ``fp``, ``tid`` (a hash of the text) and ``bands``."""
+    """Columns ``id_col``, ``fp``, ``tid`` (a hash of the text), ``n`` shingles, ``bands`` and ``bits``.
+
+    ``bands`` has a key for each band of minima and ``bits`` one bit of each minimum
+    as four longs; a text without words has neither.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = word_hashes()
         for part in parts:
-            texts = [x.as_py() for x in part.column(2)]
-            fps = np.fromiter((fingerprint(x, words) for x in texts), np.uint64, part.num_rows)
-            bands = pa.array([band_keys(shingle_set(x)) for x in texts], pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(fps.view(np.int64)), part.column(1), bands], ["id", "fp", "tid", "bands"])
+            fps, sizes, bands, bits = [], [], [], []
+            for raw in part.column(2):
+                text = raw.as_py()
+                fps.append(fingerprint(text, words))
+                own = shingle_hashes((text or b"").lower().split(), NEAR_WORDS, hashes)
+                least = minima(own)
+                keys = [xxhash.xxh64_intdigest(row.tobytes(), i) for i, row in enumerate(least.reshape(BANDS, BAND_ROWS))]
+                sizes.append(len(own))
+                bands.append(np.array(keys, np.uint64).view(np.int64).tolist() if len(own) else [])
+                bits.append(np.packbits(((least >> np.uint64(20)) & np.uint64(1)).astype(np.uint8)).view(np.int64).tolist() if len(own) else [])
+            columns = [part.column(0), pa.array(np.array(fps, np.uint64).view(np.int64)), part.column(1), pa.array(sizes, pa.int64())]
+            columns += [pa.array(x, pa.list_(pa.int64())) for x in (bands, bits)]
+            yield pa.RecordBatch.from_arrays(columns, ["id", "fp", "tid", "n", "bands", "bits"])
 
     raw = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
-    return raw.mapInArrow(batches, f"id {kind}, fp long, tid long, bands array<long>").withColumnRenamed("id", id_col)
+    return raw.mapInArrow(batches, f"id {kind}, fp long, tid long, n long, bands array<long>, bits array<long>").withColumnRenamed("id", id_col)
+
 
+def lone_shingles(bodies: DataFrame) -> DataFrame:
+    """Per ``tid`` the number ``lone`` of its shingles that no other text of ``bodies`` has."""
 
-def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = word_hashes()
+        for part in parts:
+            tids, found, held = [], [], 0
+            for tid, raw in zip(part.column(0).to_pylist(), part.column(1), strict=True):
+                own = shingle_hashes((raw.as_py() or b"").lower().split(), NEAR_WORDS, hashes)
+                tids.append(np.full(len(own), tid, np.int64))
+                found.append(own.view(np.int64))
+                held += len(own)
+                if held > 100_000:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tids)), pa.array(np.concatenate(found))], ["tid", "h"])
+                    tids, found, held = [], [], 0
+            if held:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tids)), pa.array(np.concatenate(found))], ["tid", "h"])
+
+    seen = bodies.select("tid", "raw").mapInArrow(batches, "tid long, h long")
+    once = seen.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("tid").alias("tid")).where("n = 1")
+    return once.groupBy("tid").agg(F.count(F.lit(1)).alias("lone"))
+
+
+def verified(pairs: DataFrame, bodies: DataFrame) -> DataFrame:
     """The rows of ``pairs`` (``a``, ``b``, ``fa``, ``fb``) whose texts are near copies.
 
-    ``texts`` has ``tid`` and ``raw``.  A text in many pairs is joined as several
+    ``bodies`` has ``tid`` and ``raw``.  A text in many pairs is joined as several
     copies, one for about ``PIECE`` of them, so that no task gets all its pairs.
     """
     pairs = durable(pairs, "candidates")
-    ids = pairs.select(F.col("a").alias("tid")).union(pairs.select(F.col("b").alias("tid"))).distinct()
-    bodies = durable(texts.join(ids, "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
     wide = pairs
     for side in ("a", "b"):
         copies = F.expr(f"cast(ceil(count(*) / {PIECE}) as int)").alias("_copies")
-        busy = durable(pairs.groupBy(side).agg(copies).where("_copies > 1"), "busy-texts")
-        dealt = F.coalesce("_copies", F.lit(1))
-        own = bodies.select(F.col("tid").alias(side), F.col("raw").alias("r" + side)).join(F.broadcast(busy), side, "left")
-        own = own.select(side, "r" + side, F.explode(F.sequence(F.lit(0), dealt - 1)).alias("_slot"))
-        slot = F.pmod(F.xxhash64("a", "b"), dealt).cast("int")
-        wide = wide.join(F.broadcast(busy), side, "left").withColumn("_slot", slot).drop("_copies").join(own, [side, "_slot"]).drop("_slot")
+        used = durable(pairs.groupBy(side).agg(copies), "texts-of-pairs")
+        own = bodies.select(F.col("tid").alias(side), F.col("raw").alias("r" + side)).join(used, side)
+        own = own.select(side, "r" + side, F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("_slot"))
+        slot = F.pmod(F.xxhash64("a", "b"), F.coalesce("_copies", F.lit(1))).cast("int")
+        wide = wide.join(used.where("_copies > 1"), side, "left").withColumn("_slot", slot).drop("_copies").join(own, [side, "_slot"]).drop("_slot")
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = word_hashes()
+        of = lambda raw: shingle_hashes((raw.as_py() or b"").lower().split(), NEAR_WORDS, hashes)
         for part in parts:
             near, known = [], (None, None)
-            for a, ra, rb in zip(part.column(0).to_pylist(), part.column(4), part.column(5), strict=True):
-                if known[0] != a:
-                    known = (a, shingle_set(ra.as_py()))
-                x, y = known[1], shingle_set(rb.as_py())
+            for b, ra, rb in zip(part.column(1).to_pylist(), part.column(4), part.column(5), strict=True):
+                if known[0] != b:
+                    known = (b, of(rb))
+                x, y = of(ra), known[1]
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 near.append(100 * both >= NEAR_PERCENT * (len(x) + len(y) - both))
             yield part.select(["a", "b", "fa", "fb"]).filter(pa.array(near, pa.bool_()))
@@ -190,23 +224,49 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return wide.select("a", "b", "fa", "fb", "ra", "rb").mapInArrow(batches, "a long, b long, fa long, fb long")
 
 
-def near_copy_links(rows: DataFrame, texts: DataFrame) -> DataFrame:
-    """Fingerprint pairs ``a``, ``b`` that connect all verified near copies, from ``tid``, ``fp``, ``bands``."""
-    keyed = durable(rows.dropDuplicates(["tid"]).select("tid", "fp", F.explode("bands").alias("key")), "bands")
-    first = keyed.groupBy("key").agg(F.min(F.struct("tid", "fp")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    members = durable(keyed.join(first.select("key", "first"), "key"), "band-members")
-    discard(keyed)
-    stars = members.where("tid > first.tid").selectExpr("first.tid a", "tid b", "first.fp fa", "fp fb").distinct()
-    near = durable(verified(stars, texts), "near-copies")
-    star = components(near)
-    rooted = durable(members.join(star, members["tid"] == star["node"], "left").select("key", "tid", "fp", "first", F.coalesce("root", "tid").alias("root")), "rooted-members")
-    heads = rooted.where("tid = first.tid").select("key", F.col("root").alias("head"))
-    placed = durable(rooted.join(heads, "key"), "placed-members")
-    left, right = placed.where("root != head").alias("x"), placed.where("tid != first.tid").alias("y")
-    apart = F.expr("x.key = y.key AND x.root != y.root AND (y.root = y.head OR x.tid < y.tid)")
-    rest = left.join(right, apart).selectExpr("x.tid a", "y.tid b", "x.fp fa", "y.fp fb")
-    rest = rest.selectExpr("least(a, b) a", "greatest(a, b) b", "if(a < b, fa, fb) fa", "if(a < b, fb, fa) fb").distinct()
-    return near.union(verified(rest, texts)).select(F.col("fa").alias("a"), F.col("fb").alias("b")).where("a != b")
+def near_copy_links(rows: DataFrame, docs: DataFrame, text_col: str) -> DataFrame:
+    """Fingerprint pairs ``a``, ``b`` that connect all verified near copies, from the sketched ``rows``."""
+    texts = durable(rows.where(F.size("bands") > 0).dropDuplicates(["tid"]).select("tid", "fp", "n", "bands", "bits"), "sketched-texts")
+    keyed = texts.select("tid", F.explode("bands").alias("key"))
+    shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("met")).where("met > 1")
+    members = durable(keyed.join(shared, "key"), "band-members")
+    own = durable(members.groupBy("tid").agg(F.sum(F.col("met") - 1).alias("known")).join(texts, "tid"), "candidate-sketches")
+    # The text moves for candidates alone; their ids are broadcast only if their counted rows are few.
+    ids, count = own.select("tid"), own.count()
+    bodies = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
+    bodies = durable(bodies.join(small(ids, count), "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
+    common = own.join(lone_shingles(bodies), "tid", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0)))
+    alive = durable(common.where(f"100 * c >= {NEAR_PERCENT} * n").drop("lone"), "near-candidates")
+    placed = members.select("key", "tid").join(alive, "tid")
+    head = placed.groupBy("key").agg(F.max_by(F.struct("tid", "fp", "n", "c", "bits"), F.struct("known", "tid")).alias("y"))
+    met = placed.select("key", F.struct("tid", "fp", "n", "c", "bits").alias("x")).join(head, "key")
+    stars = met.where("x.tid != y.tid").where(could_be_near()).select(*ends()).distinct()
+    near = durable(verified(stars, bodies), "near-copies")
+    root = components(near)
+    rooted = durable(placed.join(root.withColumnRenamed("node", "tid"), "tid", "left").withColumn("root", F.coalesce("root", "tid")), "rooted-members")
+    heads = rooted.groupBy("key").agg(F.max_by("root", F.struct("known", "tid")).alias("head"), F.min("root").alias("low"), F.max("root").alias("high"))
+    mixed = durable(rooted.join(heads.where("low != high").select("key", "head"), "key"), "mixed-bands")
+    side = mixed.select("key", "root", "head", F.struct("tid", "fp", "n", "c", "bits", "bands").alias("own"))
+    left, right = side.where("root != head").withColumnRenamed("own", "x"), side.withColumnRenamed("own", "y")
+    # A pair is taken in the first band that its texts share.
+    apart = "l.key = r.key AND l.root != r.root AND (r.root = r.head OR x.tid < y.tid)"
+    met = left.alias("l").join(right.alias("r"), F.expr(f"{apart} AND {could_be_near()} AND array_intersect(x.bands, y.bands)[0] = l.key"))
+    rest = met.select(*ends())
+    return near.union(verified(rest, bodies)).select(F.col("fa").alias("a"), F.col("fb").alias("b")).where("a != b")
+
+
+def could_be_near() -> str:
+    """What near copies ``x`` and ``y`` must fulfil: enough common shingles at best, and like bits.
+
+    No shingle is common but those that more than one candidate has (``c`` of ``n``).
+    """
+    unlike = " + ".join(f"bit_count(x.bits[{i}] ^ y.bits[{i}])" for i in range(BANDS * BAND_ROWS // 64))
+    return f"100 * least(x.c, y.c) >= {NEAR_PERCENT} * (x.n + y.n - least(x.c, y.c)) AND {unlike} <= {MAX_UNLIKE}"
+
+
+def ends() -> list:
+    """A pair's text and fingerprint keys, the smaller text key first."""
+    return [F.expr(e) for e in ("least(x.tid, y.tid) a", "greatest(x.tid, y.tid) b", "if(x.tid < y.tid, x.fp, y.fp) fa", "if(x.tid < y.tid, y.fp, x.fp) fb")]
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -254,8 +314,7 @@ def _rooted(docs: DataFrame, id_col: str, text_col: str, words: int, bucket: int
     fps = durable(rows.groupBy("fp").agg(F.min(id_col).alias("first")), "distinct-fingerprints")
     linked = links(fps.select("fp"), bucket)
     if near_copies:
-        texts = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
-        linked = linked.union(near_copy_links(rows, texts))
+        linked = linked.union(near_copy_links(rows, docs, text_col))
     star = components(linked)
     return rows, fps.join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
 
@@ -270,8 +329,9 @@ def keep_one_per_class(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     named = rows.join(rooted.select("fp", "root"), "fp").where(F.col(id_col).isNotNull())
     least = named.groupBy("root").agg(F.min(F.struct(F.col(id_col).alias("id"), "fp", "tid")).alias("least"))
     kept = durable(least.select(F.col("least.id").alias("_kept"), F.col("least.tid").alias("_kept_tid")), "kept-rows")
-    chosen = (docs[id_col] == kept["_kept"]) & (F.xxhash64(docs[text_col]) == kept["_kept_tid"])
-    with_id = docs.join(kept, chosen, "left_semi").dropDuplicates([id_col, text_col])
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    tagged = docs.withColumns({"_kept": F.col(id_col), "_kept_tid": F.xxhash64(text_col)})
+    with_id = tagged.join(kept, ["_kept", "_kept_tid"], "left_semi").dropDuplicates(["_kept", "_kept_tid"]).select(*own)
     return with_id.unionByName(docs.where(F.col(id_col).isNull()))
 
 
