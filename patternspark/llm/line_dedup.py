@@ -1,8 +1,10 @@
 """Line dedup by site-relative frequency.
 
 Documents are grouped by host (the ``source`` column).  The pages of a host that
-contain a line are divided by the host's pages; lines above the boilerplate ratio
-are dropped from every page of the host.  Only DataFrame functions are used.
+contain a line are divided by the host's pages; lines above the boilerplate ratio,
+beyond what chance explains, are dropped from every page of the host.  Only
+DataFrame functions are used.  ``distinct_texts`` counts equal texts of a host as one
+page, so that a large group of copies keeps its body.
 
 The frequent lines of a host travel to its pages as one short array, so the text
 is read twice and moved at most once: Spark broadcasts the table of arrays when
@@ -10,9 +12,10 @@ its written size is under the session's threshold and otherwise joins by host,
 splitting a hot host's pages.
 
 Defined results: a null host is a host of its own; a null text stays null and
-counts as a page without lines; blank lines stay; equal texts of a host are one
-page; a document whose lines all go keeps its row with an empty text.  Rows are
-neither lost nor merged; empty tables give empty tables; other columns pass.
+counts as a page without lines; blank lines stay; a document whose lines all go
+keeps its row with an empty text.  Rows are neither lost nor merged; empty tables
+give empty tables; other columns pass, but for one named ``_dropped``, which the
+result replaces; other names that begin with ``_site`` are not touched.
 """
 
 from __future__ import annotations
@@ -20,30 +23,24 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import durable
-from .site_lines import MAX_LINE_CHARS, frequent_lines, is_candidate, line_key, lines_of, text_key
-from .tables import table, text_of
+from .site_lines import frequent_lines, frequent_sql, is_filled, line_key, lines_of, pages_of
+from .tables import spare_name, table, text_of
 
-#: Fewer pages with a line are too few to tell its rate: hosts would judge alike lines differently.
-RATIO, MIN_PAGES = 0.05, 30
+RATIO = 0.05
 
 
-def drop_site_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
+def drop_site_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, distinct_texts: bool = False) -> DataFrame:
     """``docs`` with site boilerplate cut from the text, and its number of lines in ``_dropped``."""
     host = F.coalesce(F.concat(F.lit("="), F.col(host_col).cast("string")), F.lit(""))
-    text = text_of(text_col)
-    keys = F.transform(F.filter(lines_of(text), lambda x: is_candidate(x, max_line_chars)), line_key)
-    pages = durable(docs.select(host.alias("host"), text_key(text).alias("text_id"), F.array_distinct(keys).alias("line_keys")), "site-pages")
-    frequent = frequent_lines(pages, ratio, min_pages).select(F.col("host").alias("_host"), F.col("frequent").alias("_frequent"))
-    joined = docs.withColumn("_host", host).join(frequent, "_host", "left")
-    template = lambda x: is_candidate(x, max_line_chars) & F.array_contains(F.col("_frequent"), line_key(x))
-    kept = F.filter(lines_of(F.col(text_col)), lambda x: ~template(x))
-    cut = joined.withColumn("_kept", F.when(F.col("_frequent").isNotNull(), kept))
-    return (
-        cut.withColumn("_dropped", F.coalesce(F.size(lines_of(F.col(text_col))) - F.size("_kept"), F.lit(0)))
-        .withColumn(text_col, F.when(F.col("_dropped") > 0, F.array_join("_kept", "\n")).otherwise(F.col(text_col)))
-        .select(*[F.col(f"`{c}`") for c in docs.columns], "_dropped")
-    )
+    frequent = frequent_lines(pages_of(docs, host, text_of(text_col), "site-pages"), ratio, distinct_texts)
+    at, often, kept = (spare_name(docs, n) for n in ("_site_host", "_site_lines", "_site_kept"))
+    joined = docs.withColumn(at, host).join(frequent.select(F.col("host").alias(at), F.col("frequent").alias(often)), at, "left")
+    template = lambda x: is_filled(x) & F.array_contains(F.col(often), line_key(x))
+    cut = joined.withColumn(kept, F.when(F.col(often).isNotNull(), F.filter(lines_of(F.col(text_col)), lambda x: ~template(x))))
+    dropped = F.coalesce(F.size(lines_of(F.col(text_col))) - F.size(kept), F.lit(0))
+    text = F.when(dropped > 0, F.array_join(kept, "\n")).otherwise(F.col(text_col))
+    own = [text.alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns if c != "_dropped"]
+    return cut.select(*own, dropped.alias("_dropped"))
 
 
 def op2_site_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -63,10 +60,10 @@ OP2_SQL = f"""
 WITH d AS (SELECT doc_id, source, text, coalesce('=' || source, '') AS host, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
 l AS (SELECT doc_id, host, text, unnest(ls) AS line, generate_subscripts(ls, 1) AS i FROM d),
 k AS (SELECT *, trim(line, ' ' || chr(9) || chr(11) || chr(12) || chr(13)) AS t FROM l),
-c AS (SELECT *, CASE WHEN t <> '' AND length(line) <= {MAX_LINE_CHARS} THEN lower(t) END AS key FROM k),
-totals AS (SELECT host, count(DISTINCT coalesce(text, '')) AS total FROM d GROUP BY host),
-bad AS (SELECT c.host, c.key FROM c JOIN totals USING (host) WHERE key IS NOT NULL GROUP BY c.host, c.key, total
-        HAVING count(DISTINCT coalesce(text, '')) >= {MIN_PAGES} AND count(DISTINCT coalesce(text, '')) > total * CAST({RATIO} AS DOUBLE)),
+c AS (SELECT *, CASE WHEN t <> '' THEN lower(t) END AS key FROM k),
+totals AS (SELECT host, CAST(count(*) AS DOUBLE) AS total FROM d GROUP BY host),
+met AS (SELECT host, key, count(DISTINCT doc_id) AS n FROM c WHERE key IS NOT NULL GROUP BY host, key),
+bad AS (SELECT host, key FROM met JOIN totals USING (host) WHERE {frequent_sql("n", "total", RATIO)}),
 kept AS (SELECT c.doc_id, count(*) AS n_lines, count(bad.key) AS n_dropped,
          coalesce(string_agg(CASE WHEN bad.key IS NULL THEN line END, chr(10) ORDER BY i), '') AS body
          FROM c LEFT JOIN bad ON c.host = bad.host AND c.key = bad.key GROUP BY c.doc_id)

@@ -15,7 +15,8 @@ each adds the words up to the next such place, 8 at most.
 Defined results: a null text has no words and fails the base rules; a null host
 is a host of its own; equal texts of a host are one document for line counts and
 get one verdict; repeated rows and null ids stay rows; empty tables give empty
-results; other columns are ignored, or passed on by ``keep_quality``.
+results; other columns are ignored, or passed on by ``keep_quality``, whatever their
+names.
 """
 
 from __future__ import annotations
@@ -23,15 +24,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import durable
-from .site_lines import EDGE, MAX_LINE_CHARS, frequent_lines, is_candidate, line_key, lines_of, text_key
+from .site_lines import frequent_lines, frequent_sql, is_filled, line_key, lines_of, pages_of
 from .tables import BLANKS, table, text_of
 
 WINDOW = 8
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS, MAX_REPEAT_PERCENT = 20, 30
 #: A line in more than this share of a host's documents is removed ...
-LINE_RATIO, MIN_DOCS = 0.05, 30
+LINE_RATIO = 0.05
 #: ... and a document must keep so many words, and this share of its words.
 KEEP_WORDS, KEEP_SHARE = 20, 0.3
 
@@ -51,20 +51,18 @@ def host_of(column: str) -> Column:
     return F.coalesce(F.concat(F.lit("="), F.col(column).cast("string")), F.lit(""))
 
 
-def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
-    """``docs`` with the counts, and with ``_line_keys`` and ``_line_words`` of the short lines."""
-    own = [F.col(f"`{c}`") for c in docs.columns]
-    full = docs.withColumn("_text", text_of(text_col)).withColumn("_words", words_of(F.col("_text")))
-    full = full.withColumn("_lines", F.filter(lines_of(F.col("_text")), lambda x: F.btrim(x, F.lit(EDGE)) != ""))
-    full = full.withColumn("_short", F.filter("_lines", lambda x: is_candidate(x, max_line_chars)))
+def measured(rows: DataFrame) -> DataFrame:
+    """``rows`` (with ``_text``) with the counts, and with ``_line_keys`` and ``_line_words`` of the filled lines."""
+    own = [F.col(c) for c in rows.columns]
+    full = rows.withColumn("_words", words_of(F.col("_text"))).withColumn("_lines", F.filter(lines_of(F.col("_text")), is_filled))
     counted = full.select(
         *own,
         F.size("_words").cast("long").alias("_n_words"),
         F.char_length(F.array_join("_words", "")).cast("long").alias("_word_chars"),
         symbol_count(F.col("_text")).cast("long").alias("_n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("_n_dup_lines"),
-        F.transform("_short", line_key).alias("_line_keys"),
-        F.transform("_short", lambda x: F.size(words_of(x))).alias("_line_words"),
+        F.transform("_lines", line_key).alias("_line_keys"),
+        F.transform("_lines", lambda x: F.size(words_of(x))).alias("_line_words"),
         F.expr(
             f"CASE WHEN size(_words) >= {WINDOW} THEN transform(sequence(1, size(_words) - {WINDOW - 1}), i -> xxhash64(slice(_words, i, {WINDOW}))) END"
         ).alias("_windows"),
@@ -85,13 +83,13 @@ def measured(docs: DataFrame, text_col: str = "text", max_line_chars: int | None
     return repeats.withColumn("_n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_windows", "_sorted", "_places")
 
 
-def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO, min_docs: int = MIN_DOCS, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
-    """``docs`` with the counts, ``_base_failed``, ``_kept_words`` and ``_kept``."""
-    host, text = host_of(host_col), text_of(text_col)
-    keys = F.transform(F.filter(lines_of(text), lambda x: is_candidate(x, max_line_chars)), line_key)
-    pages = durable(docs.select(host.alias("host"), text_key(text).alias("text_id"), F.array_distinct(keys).alias("line_keys")), "quality-lines")
-    frequent = frequent_lines(pages, ratio, min_docs).select(F.col("host").alias("_host"), F.col("frequent").alias("_frequent"))
-    rows = measured(docs.withColumn("_host", host).join(frequent, "_host", "left"), text_col, max_line_chars)
+def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO) -> DataFrame:
+    """Per row the counts, ``_base_failed``, ``_kept_words`` and ``_kept``; the row itself is the struct ``_doc``."""
+    host = host_of(f"`{host_col}`")
+    frequent = frequent_lines(pages_of(docs, host, text_of(f"`{text_col}`"), "quality-lines"), ratio, True)
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_doc"), host.alias("_host"))
+    joined = whole.join(frequent.select(F.col("host").alias("_host"), F.col("frequent").alias("_frequent")), "_host", "left")
+    rows = measured(joined.withColumn("_text", F.coalesce(F.col("_doc")[text_col], F.lit(""))))
     lost = F.expr(
         "aggregate(zip_with(_line_keys, _line_words, (k, n) -> CASE WHEN array_contains(_frequent, k) THEN n ELSE 0 END), 0L, (s, n) -> s + n)"
     )
@@ -101,25 +99,25 @@ def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ra
         rows.withColumn("_kept_words", F.col("_n_words") - F.when(F.col("_frequent").isNotNull(), lost).otherwise(F.lit(0)))
         .withColumn("_base_failed", failed)
         .withColumn("_kept", ~F.col("_base_failed") & enough)
-        .drop("_line_keys", "_line_words", "_frequent", "_host")
+        .drop("_line_keys", "_line_words", "_frequent", "_host", "_text")
     )
 
 
-def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source", min_docs: int = MIN_DOCS, max_line_chars: int | None = MAX_LINE_CHARS) -> DataFrame:
+def keep_quality(docs: DataFrame, text_col: str = "text", host_col: str = "source") -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns.
 
     A column that Spark must not evaluate twice stands between the counts and the
     filter; pushed below them, the filter would hold every count's expression many
     times over.
     """
-    rows = judged(docs, text_col, host_col, min_docs=min_docs, max_line_chars=max_line_chars).withColumn("_barrier", F.spark_partition_id())
-    return rows.where(F.col("_kept") & (F.col("_barrier") >= 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    rows = judged(docs, text_col, host_col).withColumn("_barrier", F.spark_partition_id())
+    return rows.where(F.col("_kept") & (F.col("_barrier") >= 0)).select(*[F.col("_doc")[c].alias(c) for c in docs.columns])
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = judged(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "kept_words"]
-    return rows.select("doc_id", *[F.col(f"_{n}").alias(n) for n in names])
+    return rows.select(F.col("_doc.doc_id").alias("doc_id"), *[F.col(f"_{n}").alias(n) for n in names])
 
 
 OP4_SQL = f"""
@@ -127,13 +125,12 @@ WITH d AS (SELECT doc_id, coalesce('=' || source, '') AS host, coalesce(text, ''
            list_filter(regexp_split_to_array(coalesce(text, ''), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS ws FROM documents),
 l AS (SELECT doc_id, host, t, unnest(string_split(t, chr(10))) AS line FROM d),
 k AS (SELECT *, trim(line, ' ' || chr(9) || chr(11) || chr(12) || chr(13)) AS bare FROM l),
-c AS (SELECT *, lower(bare) AS key, length(line) <= {MAX_LINE_CHARS} AS short,
-      len(list_filter(regexp_split_to_array(line, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '')) AS n FROM k WHERE bare <> ''),
+c AS (SELECT *, lower(bare) AS key, len(list_filter(regexp_split_to_array(line, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '')) AS n FROM k WHERE bare <> ''),
 dup AS (SELECT doc_id, count(*) - count(DISTINCT line) AS n_dup_lines FROM c GROUP BY doc_id),
-totals AS (SELECT host, count(DISTINCT t) AS total FROM d GROUP BY host),
-bad AS (SELECT c.host, key FROM c JOIN totals USING (host) WHERE short GROUP BY c.host, key, total
-        HAVING count(DISTINCT t) >= {MIN_DOCS} AND count(DISTINCT t) > total * CAST({LINE_RATIO} AS DOUBLE)),
-lost AS (SELECT c.doc_id, sum(n) AS lost FROM c JOIN bad ON c.host = bad.host AND c.key = bad.key WHERE short GROUP BY c.doc_id),
+totals AS (SELECT host, CAST(count(DISTINCT t) AS DOUBLE) AS total FROM d GROUP BY host),
+met AS (SELECT host, key, count(DISTINCT t) AS n_met FROM c GROUP BY host, key),
+bad AS (SELECT host, key FROM met JOIN totals USING (host) WHERE {frequent_sql("n_met", "total", LINE_RATIO)}),
+lost AS (SELECT c.doc_id, sum(n) AS lost FROM c JOIN bad ON c.host = bad.host AND c.key = bad.key GROUP BY c.doc_id),
 g AS (SELECT doc_id, ws, unnest(range(1, len(ws) - {WINDOW - 2})) AS i FROM d WHERE len(ws) >= {WINDOW}),
 h AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, ws[i:i + {WINDOW - 1}]) AS times FROM g),
 r AS (SELECT doc_id, count(DISTINCT j) AS n_repeat_words FROM (SELECT doc_id, unnest(range(i, i + {WINDOW})) AS j FROM h WHERE times > 1) GROUP BY doc_id),
