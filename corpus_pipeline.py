@@ -2,6 +2,10 @@
 
 Every stage but the last returns the columns of ``documents``; its result is
 written as Parquet and read again as the next stage's input.
+
+Defined results: the stages take any nulls, empty and very long texts, repeated rows
+and further columns, as their operators state; a null text fails the quality rules;
+rows without an id pass the near-duplicate stage; empty tables give empty tables.
 """
 
 from __future__ import annotations
@@ -14,13 +18,9 @@ from patternspark.llm.tables import table
 from patternspark.storage import durable
 
 
-#: Distinct texts of a host that a repeated line, however long, needs; beyond that the share alone decides.
-MIN_TEXTS = 2
-
-
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rules or line depletion reject go."""
-    return quality.keep_quality(docs, min_docs=MIN_TEXTS, max_line_chars=None)
+    return quality.keep_quality(docs)
 
 
 def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,8 +29,8 @@ def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def site_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that a host repeats are cut; every document stays."""
-    cut = line_dedup.drop_site_lines(docs, min_pages=MIN_TEXTS, max_line_chars=None).drop("_dropped")
+    """Lines that a host repeats are cut; every document stays.  Copies count as one page."""
+    cut = line_dedup.drop_site_lines(docs, distinct_texts=True).drop("_dropped")
     return cut.withColumn("n_chars", F.char_length("text").cast("long"))
 
 
