@@ -10,9 +10,10 @@ from pyspark.sql import Row, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import SPAN, Graph
+from ..sources.ntriples import LINE
 
 _NUMBER = re.compile(r"[+-]?(\d+(\.\d*)?|\.\d+)([eE][+-]?\d+)?")
-_TRIPLE = re.compile(r'\s*(<[^<>\s]*>|_:\S+)\s+(<[^<>\s]*>)\s+(<[^<>\s]*>|_:\S+|"(?:[^"\\]|\\.)*"(?:\^\^<[^<>\s]*>|@[\w-]+)?)\s*\.\s*(?:#.*)?$')
+_TRIPLE = re.compile(LINE)
 
 
 @F.pandas_udf("string")

@@ -8,17 +8,16 @@ filters, orders and aggregates that need its value.
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from itertools import product
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import TAGS, Graph, TriplePattern, term
 from ..plans import engine
+from ..storage import fresh_path
 from .parser import AGGREGATES, Call, Group, Literal, Name, Path, SelectQuery, Variable, parse
 
-#: Patterns of one-or-more are followed so many steps at most.
-MAX_PATH = 20
-
 
 @dataclass
 class Rows:
@@ -26,6 +25,8 @@ class Rows:
 
     df: DataFrame
     values: set[str] = field(default_factory=set)
+    #: Filters that read variables of the enclosing group.
+    lifted: list = field(default_factory=list)
 
     @property
     def columns(self) -> list[str]:
@@ -33,8 +34,10 @@ class Rows:
 
 
 class Evaluator:
-    def __init__(self, g: Graph, **options):
-        self.g, self.options, self._fresh = g, options, 0
+    """``max_path``, if given, is the number of steps of a repeated path beyond which an error is raised."""
+
+    def __init__(self, g: Graph, max_path: int | None = None, **options):
+        self.g, self.max_path, self.options, self._fresh = g, max_path, options, 0
 
     def fresh(self) -> str:
         self._fresh += 1
@@ -49,38 +52,52 @@ class Evaluator:
             return term(kind, int(key))
         return -1  # a term the graph does not know
 
-    def literal_id(self, x: Literal) -> int:
+    def literal_ids(self, x: Literal) -> list[int]:
+        """The ids of all spellings of a literal's value: a few, whatever the graph's size."""
         if self.g.terms is None:
-            return -1
-        found = self.g.terms.where(F.col("num") == x.num) if x.num is not None else self.g.terms.where((F.col("lex") == x.lex) & (F.col("lang") == x.lang))
-        row = found.select("id").first()
-        return -1 if row is None else row[0]
+            return []
+        same = F.col("num") == x.num if x.num is not None else (F.col("lex") == x.lex) & (F.col("lang") == x.lang)
+        return sorted(r[0] for r in self.g.terms.where(same).select("id").collect())
 
     def element(self, x) -> int | str:
-        return x.name if isinstance(x, Variable) else self.name_id(x) if isinstance(x, Name) else self.literal_id(x)
+        """An id or a variable's name; -1 for a literal that the graph does not know."""
+        if isinstance(x, Literal):
+            return next(iter(self.literal_ids(x)), -1)
+        return x.name if isinstance(x, Variable) else self.name_id(x)
+
+    def spelled(self, x, seeds: dict[str, DataFrame]) -> int | str:
+        """As :meth:`element`, but a literal of several ids is a hidden variable bound to them."""
+        if isinstance(x, Literal) and len(found := self.literal_ids(x)) > 1:
+            name = self.fresh()
+            seeds[name] = self.g.spark.createDataFrame([(i,) for i in found], "id long")
+            return name
+        return self.element(x)
 
     # Groups.
-    def group(self, group: Group) -> Rows:
-        patterns, loops = [], []
+    def group(self, group: Group, outer: frozenset[str] = frozenset()) -> Rows:
+        """The solutions of a group; filters that read ``outer`` variables are left to the enclosing join."""
+        patterns, loops, spellings = [], [], {}
         for s, p, o in group.triples:
             if isinstance(p, Path) and p.repeated:
                 loops.append((s, p, o))
             elif isinstance(p, Path):
                 inner = [s, *[Variable(self.fresh()) for _ in p.steps[1:]], o]
-                patterns += [TriplePattern(self.element(a), self.element(q), self.element(b)) for a, q, b in zip(inner, p.steps, inner[1:], strict=False)]
+                patterns += [TriplePattern(self.element(a), self.element(q), self.spelled(b, spellings)) for a, q, b in zip(inner, p.steps, inner[1:], strict=False)]
             else:
-                patterns.append(TriplePattern(self.element(s), self.element(p), self.element(o)))
+                patterns.append(TriplePattern(self.element(s), self.element(p), self.spelled(o, spellings)))
         seeds, filters = self.seeds(group, patterns)
-        rows = Rows(engine.answer(self.g, patterns, seeds=seeds, **self.options)) if patterns else None
+        rows = Rows(engine.answer(self.g, patterns, seeds=seeds | spellings, **self.options)) if patterns else None
         for s, p, o in loops:
             rows = self.join(rows, self.closure(s, p, o))
         for part in group.parts:
-            rows = self.part(rows, part)
+            rows = self.part(rows, part, outer)
         rows = rows or Rows(self.g.spark.range(1).select())
+        lifted = [f for f in filters if (variables_in(f) - set(rows.columns)) & outer]
         for f in filters:
-            rows = self.filter(rows, f)
+            if f not in lifted:
+                rows = self.filter(rows, f)
         hidden = [c for c in rows.columns if c.startswith("_h")]
-        return Rows(rows.df.drop(*hidden), rows.values)
+        return Rows(rows.df.drop(*hidden), rows.values, lifted)
 
     def seeds(self, group: Group, patterns: list[TriplePattern]) -> tuple[dict[str, DataFrame], list]:
         """Filters over one object variable become its first binding set; the others stay filters."""
@@ -109,13 +126,31 @@ class Evaluator:
         if how == "minus" and not shared:
             return left
         kind = {"inner": "inner", "optional": "left", "minus": "left_anti", "not_exists": "left_anti", "exists": "left_semi"}[how]
+        values = left.values | (right.values if kind in ("inner", "left") else set())
+        if right.lifted and how != "minus":
+            return Rows(self.conditional(left, right, shared, kind), values)
         if not shared:
             df = left.df.crossJoin(right.df) if kind == "inner" else left.df.join(right.df, F.lit(True), kind)
         else:
             df = left.df.join(right.df, shared, kind)
-        return Rows(df, left.values | (right.values if kind in ("inner", "left") else set()))
-
-    def part(self, rows: Rows | None, part: tuple) -> Rows:
+        return Rows(df, values)
+
+    def conditional(self, left: Rows, right: Rows, shared: list[str], kind: str) -> DataFrame:
+        """A join whose condition holds the right side's filters over variables of both sides."""
+        used = set().union(*map(variables_in, right.lifted))
+        ours = self.decoded(left, used)
+        theirs = self.decoded(Rows(right.df, right.values), used - set(shared))
+        theirs = theirs.withColumnsRenamed({c: f"_theirs.{c}" for c in shared})
+        condition = F.lit(True)
+        for c in shared:
+            condition = condition & (F.col(f"`{c}`") == F.col(f"`_theirs.{c}`"))
+        for f in right.lifted:
+            condition = condition & self.expr(f, set(left.columns) | set(right.columns), left.values | right.values)
+        joined = ours.join(theirs, condition, kind)
+        new = [c for c in right.columns if c not in shared] if kind in ("inner", "left") else []
+        return joined.select(*[F.col(f"`{c}`") for c in [*left.columns, *new]])
+
+    def part(self, rows: Rows | None, part: tuple, outer: frozenset[str] = frozenset()) -> Rows:
         kind = part[0]
         if kind == "union":
             arms = [self.group(a) for a in part[1]]
@@ -132,30 +167,39 @@ class Evaluator:
             return self.join(rows, self.values(part[1], part[2]))
         if kind == "select":
             return self.join(rows, self.select(part[1]))
-        return self.join(rows, self.group(part[1]), kind)
+        seen = frozenset() if kind == "minus" else outer | frozenset(rows.columns if rows else ())
+        return self.join(rows, self.group(part[1], seen), kind)
 
     def values(self, names: list[str], table: list[tuple]) -> Rows:
-        """Inline rows; names are ids, literals are looked up as ids of the graph."""
-        rows = [tuple(None if x is None else self.element(x) for x in r) for r in table]
+        """Inline rows; names are ids, literals are looked up as ids of the graph, a row for each spelling."""
+        ids = lambda x: [None] if x is None else (self.literal_ids(x) or [-1]) if isinstance(x, Literal) else [self.element(x)]
+        rows = [found for r in table for found in product(*map(ids, r))]
         return Rows(F.broadcast(self.g.spark.createDataFrame(rows, ", ".join(f"`{n}` long" for n in names))))
 
     def closure(self, s, p: Path, o) -> Rows:
-        """One or more steps along a label: the frontier of new pairs is joined until it is empty."""
-        edges = self.g.layout("p").where(F.col("p") == self.element(p.steps[0])).select("s", "o")
-        from ..storage import durable
+        """One or more steps along a label, followed until a step reaches no new pair.
 
+        Each step's new pairs are written once, as a folder of their own; what was
+        reached before is the scan of those folders.
+        """
+        edges = self.g.layout("p").where(F.col("p") == self.element(p.steps[0])).select("s", "o")
+        path, schema = fresh_path(self.g.spark, "closure"), "s long, o long"
+        scan = lambda *numbers: self.g.spark.read.schema(schema).parquet(*[f"{path}/{i}" for i in numbers])
         a, b = self.element(s), self.element(o)
-        start = edges if isinstance(a, str) else edges.where(F.col("s") == a)
-        reached = frontier = durable(start.distinct(), "closure")
-        for _ in range(MAX_PATH - 1):
-            step = frontier.select("s", F.col("o").alias("_m")).join(edges.select(F.col("s").alias("_m"), "o"), "_m").select("s", "o").distinct()
-            frontier = durable(step.join(reached, ["s", "o"], "left_anti"), "closure")
-            if frontier.isEmpty():
-                break
-            reached = durable(reached.unionAll(frontier), "closure")
+        (edges if isinstance(a, str) else edges.where(F.col("s") == a)).distinct().write.parquet(f"{path}/0")
+        done = 0
+        while not scan(done).isEmpty():
+            if self.max_path is not None and done + 1 >= self.max_path:
+                raise OverflowError(f"a repeated path is longer than {self.max_path} steps")
+            step = scan(done).select("s", F.col("o").alias("_m")).join(edges.select(F.col("s").alias("_m"), "o"), "_m").select("s", "o").distinct()
+            step.join(scan(*range(done + 1)), ["s", "o"], "left_anti").write.parquet(f"{path}/{done + 1}")
+            done += 1
+        reached = scan(*range(done + 1))
         if not isinstance(b, str):
             reached = reached.where(F.col("o") == b)
-        columns = [F.col(c).alias(x) for c, x in (("s", a), ("o", b)) if isinstance(x, str)]
+        if a == b and isinstance(a, str):
+            reached = reached.where("s = o").select("s")
+        columns = [F.col(c).alias(x) for c, x in (("s", a), ("o", b)) if isinstance(x, str) and c in reached.columns]
         return Rows(reached.select(*columns))
 
     # Expressions.
@@ -293,7 +337,10 @@ class Evaluator:
         if call.name == "SAMPLE":
             return F.any_value(raw)
         if call.name == "GROUP_CONCAT":
-            return F.array_join(F.sort_array(F.collect_list(self.expr(x, set(rows.columns), rows.values, "lex"))), " ")
+            gather = F.collect_set if call.distinct else F.collect_list
+            return F.array_join(F.sort_array(gather(self.expr(x, set(rows.columns), rows.values, "lex"))), " ")
+        if call.name == "AVG" and call.distinct:
+            return F.try_divide(F.sum_distinct(value), F.count_distinct(value))
         return {"SUM": F.sum_distinct if call.distinct else F.sum, "AVG": F.avg, "MIN": F.min, "MAX": F.max}[call.name](value)
 
     def run(self, q: SelectQuery) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 IRI, BLANK = r"<[^<>\"{}|^`\\\x00-\x20]*>", r"_:[A-Za-z0-9][A-Za-z0-9_.-]*"
 LITERAL = r'"(?:[^"\\\n\r]|\\.)*"(?:\^\^<[^<>\s]*>|@[a-zA-Z]+(?:-[a-zA-Z0-9]+)*)?'
+ESCAPES = {"t": "\t", "b": "\b", "n": "\n", "r": "\r", "f": "\f", '"': '"', "'": "'", "\\": "\\"}
 LINE = rf"^\s*({IRI}|{BLANK})\s*({IRI})\s*({IRI}|{BLANK}|{LITERAL})\s*\.\s*(?:#.*)?$"
 
 
@@ -25,11 +26,21 @@ def read(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame]:
 
 
 def unescaped(column):
-    """A literal's text without its escapes \\t \\n \\r \\" \\\\ and \\uXXXX of the basic plane."""
+    """A literal's text without its escapes, read once from left to right.
+
+    ``\\t \\b \\n \\r \\f \\" \\' \\\\`` and the code points ``\\uXXXX`` and ``\\UXXXXXXXX``; another escaped character stays as it is.
+    """
     body = F.regexp_extract(column, r'^"((?:[^"\\]|\\.)*)"', 1)
-    for escape, char in ((r"\t", "\t"), (r"\n", "\n"), (r"\r", "\r"), (r"\"", '"')):
-        body = F.replace(body, F.lit(escape), F.lit(char))
-    return F.replace(body, F.lit("\\\\"), F.lit("\\"))
+    runs = F.regexp_extract_all(body, F.lit(r"\\u[0-9A-Fa-f]{4}|\\U[0-9A-Fa-f]{8}|\\.|[^\\]+"), F.lit(0))
+    plain = F.create_map(*[F.lit(x) for pair in ESCAPES.items() for x in pair])
+
+    def read_run(run):
+        code = F.decode(F.unhex(F.lpad(F.substring(run, 3, 8), 8, "0")), "UTF-32")
+        one = F.coalesce(F.try_element_at(plain, F.substring(run, 2, 1)), F.substring(run, 2, 1))
+        number = F.regexp_like(run, F.lit(r"^\\(?:u[0-9A-Fa-f]{4}|U[0-9A-Fa-f]{8})$"))
+        return F.when(number, code).when(F.startswith(run, F.lit("\\")), one).otherwise(run)
+
+    return F.array_join(F.transform(runs, read_run), "")
 
 
 def typed_terms(triples: DataFrame) -> DataFrame:
@@ -55,3 +66,8 @@ def write(triples: DataFrame, path: str) -> None:
 def write_bindings_json(rows: DataFrame, path: str) -> None:
     """Results as JSON lines, one object per solution; unbound variables are left out."""
     rows.write.json(path)
+
+
+def write_bindings_csv(rows: DataFrame, path: str, sep: str = ",") -> None:
+    """Results as delimited text with a header line; unbound variables are empty.  A tab as ``sep`` gives TSV."""
+    rows.write.option("header", True).option("sep", sep).option("quoteAll", False).option("escape", '"').option("emptyValue", "").csv(path)
