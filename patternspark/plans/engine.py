@@ -26,7 +26,7 @@ def answer(
     g: Graph,
     bgp: Bgp,
     select=None,
-    mode: str = "auto",
+    mode: str = "adaptive",
     policy: str = "smallest",
     shortcut: bool = True,
     rounds: int = 0,
@@ -39,10 +39,8 @@ def answer(
 ) -> DataFrame:
     """The bag of answers, one id column per selected variable.
 
-    ``mode='adaptive'`` measures every join step before it picks the next;
-    ``'static'`` fixes the order from the binding sets and leaves one lazy plan;
-    ``'auto'`` is static where every join pattern walks few edges and no trace is
-    wanted, else adaptive.
+    ``mode='adaptive'`` measures a join step wherever it leaves a choice of the next;
+    ``'static'`` fixes the order from the binding sets and leaves one lazy plan.
     ``shortcut`` answers a single pattern directly.  ``rounds`` adds reduce rounds.
     """
     wanted = list(select or variables_of(bgp))
@@ -62,9 +60,6 @@ def answer(
     if state.empty:
         trace.result_rows, trace.result_cols = 0, len(variables_of(bgp))
         return nothing(g, wanted)
-    if mode == "auto":
-        few = {c.pattern for c in reduce.candidate_costs(state, join.relevant(bgp)) if c.cost <= reduce.LOCAL_ROWS}
-        mode = "static" if not traced and few >= set(join.relevant(bgp)) else "adaptive"
     rows = join.run(state, orders.components(bgp), mode, policy, restrict, traced)
     if not join.relevant(bgp):
         trace.result_rows, trace.result_cols = 1, len(rows.columns)

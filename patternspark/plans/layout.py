@@ -6,23 +6,29 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph
-from ..storage import fresh_path
+from ..storage import discard, durable, fresh_path
+
+
+#: Labels up to which each has a folder of its own; beyond that files are clustered by label.
+MAX_FOLDERS = 1000
 
 
 def stored(edges: DataFrame, terms: DataFrame | None = None, names: dict[str, int] | None = None, partitions: int | None = None) -> Graph:
     """Write the triples (a set) in all three layouts and return the graph over them.
 
-    ``by_s`` and ``by_o`` are range-clustered and sorted, so that Parquet statistics
-    prune a walk from constants; ``by_p`` has a folder for each label.
+    All are range-clustered and sorted, so that Parquet statistics prune a walk from
+    constants; ``by_p`` also has a folder for each label while there are few.
     """
     spark, path = edges.sparkSession, fresh_path(edges.sparkSession, "graph")
     schema = "s long, p long, o long"
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    edges.select("s", "p", "o").dropDuplicates().write.parquet(f"{path}/set")
-    whole = spark.read.schema(schema).parquet(f"{path}/set")
+    whole = durable(edges.select("s", "p", "o").dropDuplicates(), "triples")
     whole.repartitionByRange(n, "s", "p", "o").sortWithinPartitions("s", "p").write.parquet(f"{path}/by_s")
     whole.repartitionByRange(n, "o", "p", "s").sortWithinPartitions("o", "p").write.parquet(f"{path}/by_o")
-    whole.repartitionByRange(n, "p", "s", "o").sortWithinPartitions("p", "s").write.partitionBy("p").parquet(f"{path}/by_p")
+    by_p = whole.repartitionByRange(n, "p", "s", "o").sortWithinPartitions("p", "s").write
+    few = whole.select("p").distinct().limit(MAX_FOLDERS + 1).count() <= MAX_FOLDERS
+    (by_p.partitionBy("p") if few else by_p).parquet(f"{path}/by_p")
+    discard(whole)
     read = lambda name: spark.read.schema(schema).parquet(f"{path}/{name}").select("s", "p", "o")
     return Graph(read("by_s"), read("by_s"), read("by_p"), read("by_o"), terms, names or {})
 
@@ -48,15 +54,18 @@ def label_edges(g: Graph, values) -> DataFrame:
     return _walk(g, "p", values)
 
 
-def adjacency(edges: DataFrame) -> DataFrame:
-    """``v`` with sorted arrays ``out`` and ``inn`` of (label, neighbour): a compact export form.
+def adjacency(g: Graph, block: int = 65_536) -> DataFrame:
+    """``v``, ``side``, ``part`` and a sorted array ``ends`` of (label, neighbour): a compact export form.
 
-    A hub's array is as long as its degree, so the join-based plans never use it.
+    A vertex of high degree has several parts of about ``block`` ends, so no array
+    grows with a hub.
     """
-    out = edges.groupBy(F.col("s").alias("v")).agg(F.sort_array(F.collect_list(F.struct("p", F.col("o").alias("nbr")))).alias("out"))
-    inn = edges.groupBy(F.col("o").alias("v")).agg(F.sort_array(F.collect_list(F.struct("p", F.col("s").alias("nbr")))).alias("inn"))
-    empty = F.array().cast("array<struct<p:bigint,nbr:bigint>>")
-    return out.join(inn, "v", "full").select("v", F.coalesce("out", empty).alias("out"), F.coalesce("inn", empty).alias("inn"))
+    arms = lambda side, own, other: F.struct(F.lit(side).alias("side"), F.col(own).alias("v"), F.col("p"), F.col(other).alias("nbr"))
+    ends = g.edges.select(F.inline(F.array(arms("out", "s", "o"), arms("in", "o", "s"))))
+    parts = g.degrees.select("v", F.ceil(F.greatest("d_out", "d_in") / F.lit(block)).alias("parts"))
+    part = F.pmod(F.xxhash64("p", "nbr"), F.col("parts")).cast("int").alias("part")
+    dealt = ends.join(parts, "v").select("v", "side", part, F.struct("p", "nbr").alias("end"))
+    return dealt.groupBy("v", "side", "part").agg(F.sort_array(F.collect_list("end")).alias("ends"))
 
 
 def save_bucketed(g: Graph, name: str, buckets: int) -> None:

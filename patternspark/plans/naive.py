@@ -20,8 +20,8 @@ def evaluate(g: Graph, bgp: Bgp, order: Iterable[int] | None = None, trace: Trac
     """The answer of ``bgp`` with its patterns applied in ``order``.
 
     Without a trace this is one lazy plan.  With a trace every step is held and
-    counted, and its walked edges are the cheapest known side; a step whose
-    predecessor already exceeds ``max_cells`` raises ``OverflowError``.
+    counted, and its walked edges are the cheapest known side; a step that would bring
+    the cells beyond ``max_cells`` raises ``OverflowError`` before it is run.
     """
     order = tuple(order) if order is not None else next(orders.enumerate_orders(bgp), tuple(range(len(bgp))))
     sizes = stats.constant_sizes(g, {(pos, tp.at(pos)) for tp in bgp for pos in POSITIONS if not is_var(tp.at(pos))}) if trace is not None else {}
@@ -37,6 +37,12 @@ def evaluate(g: Graph, bgp: Bgp, order: Iterable[int] | None = None, trace: Trac
                     known[tp.where(v)] = int(stats.delta(rows, v, g, side).first()[0])
         pos = step.pick_side(tp, known)
         letters = motif(tp, rows.columns if rows is not None else ())
+        if max_cells is not None:
+            cols = len({*(rows.columns if rows is not None else ()), *tp.variables} - {"_one"})
+            if cells + cols * step.size(g, tp, rows, pos, count) > max_cells:
+                if rows is not None:
+                    discard(rows)
+                raise OverflowError(f"more than {max_cells} cells after {n + 1} steps")
         made = step.apply(g, tp, rows, pos, count=count)
         if trace is None:
             rows = made
@@ -48,9 +54,6 @@ def evaluate(g: Graph, bgp: Bgp, order: Iterable[int] | None = None, trace: Trac
             cols = len([c for c in rows.columns if c != "_one"])
             trace.add("naive", "naive", n, i, pos, letters, known.get(pos, g.size), cols, count, time.perf_counter() - began)
             cells += cols * count
-            if max_cells is not None and cells > max_cells:
-                discard(rows)
-                raise OverflowError(f"{cells} cells after {n + 1} steps")
     if trace is not None:
         trace.result_rows, trace.result_cols = count, len(rows.columns)
     return rows
@@ -67,12 +70,12 @@ def subset_rows(g: Graph, bgp: Bgp, subsets: Iterable[frozenset[int]]) -> dict[f
     return found
 
 
-def sweep(g: Graph, bgp: Bgp, which: Iterable[tuple[int, ...]] | None = None, mode: str = "cells", max_cells: int | None = None, max_seconds: float | None = None) -> DataFrame:
+def sweep(g: Graph, bgp: Bgp, which: Iterable[tuple[int, ...]] | None = None, mode: str = "cells", max_cells: int | None = None) -> DataFrame:
     """One row per order: its cell sum, walked edges and seconds.
 
     ``mode='cells'`` counts every set of patterns once, since a prefix's rows do not
     depend on its order; ``mode='time'`` runs every order step by step.  An order
-    beyond a cap is marked and keeps what it had.
+    beyond the cap of cells is marked and keeps what it had: a lower bound.
     """
     which = list(which if which is not None else orders.enumerate_orders(bgp))
     table = []
@@ -89,7 +92,6 @@ def sweep(g: Graph, bgp: Bgp, which: Iterable[tuple[int, ...]] | None = None, mo
             except OverflowError:
                 capped = True
             seconds = time.perf_counter() - began
-            capped = capped or (max_seconds is not None and seconds > max_seconds)
             table.append((i, ",".join(map(str, o)), trace.cell_sum(), trace.walked(), seconds, capped))
     return g.spark.createDataFrame(table, SWEEP)
 

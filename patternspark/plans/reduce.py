@@ -11,12 +11,11 @@ from __future__ import annotations
 
 import random
 import time
-from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..model import POSITIONS, Bgp, Graph, is_var, motif
@@ -41,8 +40,6 @@ class Binding:
     sum_in: int
     sum_pred: int
     occurs: int = 1
-    #: The statistic that sized the table when it was made.
-    expected: int = 0
     #: The same rows on the driver, if they are few.
     local: pa.Table | None = None
 
@@ -74,20 +71,20 @@ class Choice:
 
 
 def with_degrees(g: Graph, ids: DataFrame, labels: bool) -> DataFrame:
-    """``id`` with ``d_out``, ``d_in`` and, where ids may be labels, ``d_lab``; strangers count 0."""
+    """``id``, and whatever stands beside it, with ``d_out``, ``d_in`` and, where ids may be labels, ``d_lab``; strangers count 0."""
     rows = ids.join(g.degrees.withColumnRenamed("v", "id"), "id", "left")
     if labels:
         rows = rows.join(g.labels.select(F.col("p").alias("id"), F.col("n").alias("d_lab")), "id", "left")
     else:
         rows = rows.withColumn("d_lab", F.lit(0).cast("long"))
-    return rows.select("id", *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("d_out", "d_in", "d_lab")])
+    return rows.select(*ids.columns, *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("d_out", "d_in", "d_lab")])
 
 
-def bind(g: Graph, df: DataFrame, bound: int | None, occurs: int = 1) -> Binding:
+def bind(g: Graph, df: DataFrame, occurs: int = 1) -> Binding:
     """The binding of a table with degrees, held and measured."""
     total = lambda c: F.sum(F.col(c).cast(stats.WIDE))
     kept, (n, out, inn, lab) = held(df, F.count(F.lit(1)), total("d_out"), total("d_in"), total("d_lab"))
-    return Binding(kept, n, out, inn, lab, occurs, bound or n)
+    return Binding(kept, n, out, inn, lab, occurs)
 
 
 def as_label(bgp: Bgp, v: str) -> bool:
@@ -101,7 +98,7 @@ def start(g: Graph, bgp: Bgp, seeds: dict[str, DataFrame] | None = None, typed:
     if typed:
         state.typed = g.typed_degrees
     for v, ids in (seeds or {}).items():
-        state.bindings[v] = bind(g, with_degrees(g, ids.select("id").distinct(), as_label(bgp, v)), None, 0)
+        state.bindings[v] = bind(g, with_degrees(g, ids.select("id").distinct(), as_label(bgp, v)), 0)
         state.empty = state.empty or not state.bindings[v].n
     return state
 
@@ -149,15 +146,9 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
     tp = state.bgp[choice.pattern]
     found = step.matches(state.g, tp, choice.pos, state.allowed(tp.variables))
     if choice.cost <= LOCAL_ROWS:
-        rows = _bind_locally(state, found, choice.cost)
+        rows = _bind_locally(state, found)
     elif len(tp.variables) > 1:
-        found, (rows,) = held(found, F.count(F.lit(1)))
-        hits = {v: found.select(F.col(v).alias("id")).distinct() for v in tp.variables}
-        # The sets of one pattern do not depend on each other: their jobs run side by side.
-        with ThreadPoolExecutor(len(hits)) as pool:
-            made = dict(zip(hits, pool.map(lambda v: intersect(state, v, hits[v], rows), hits), strict=True))
-        state.bindings |= made
-        discard(found)
+        rows = _bind_together(state, found, tp.variables)
     else:
         v = tp.variables[0]
         state.bindings[v] = intersect(state, v, found.select(F.col(v).alias("id")).distinct(), choice.cost)
@@ -168,7 +159,30 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
     state.trace.bindings.append({v: b.n for v, b in state.bindings.items()})
 
 
-def _bind_locally(state: ReduceState, found: DataFrame, bound: int) -> int:
+def _bind_together(state: ReduceState, found: DataFrame, variables: tuple[str, ...]) -> int:
+    """Binding sets of a pattern's many matches in one job; returns the number of matches.
+
+    The ids of all variables are made distinct, joined with their degrees and written
+    by one plan; ``found`` is already restricted to the sets that there were.
+    """
+    seen = Observation()
+    entries = F.array(*[F.struct(F.lit(i).alias("slot"), F.col(v).alias("id")) for i, v in enumerate(variables)])
+    ids = found.observe(seen, F.count(F.lit(1)).alias("rows")).select(F.inline(entries)).distinct()
+    made = with_degrees(state.g, ids, any(as_label(state.bgp, v) for v in variables))
+    sums = [F.sum(F.when(F.col("slot") == i, F.col(c).cast(stats.WIDE))) for i in range(len(variables)) for c in ("d_out", "d_in", "d_lab")]
+    counts = [F.count(F.when(F.col("slot") == i, 1)) for i in range(len(variables))]
+    kept, found_sums = held(made.sortWithinPartitions("slot"), *counts, *sums)
+    for i, v in enumerate(variables):
+        old, at = state.bindings.get(v), len(variables) + 3 * i
+        df = kept.where(F.col("slot") == i).drop("slot")
+        labels = found_sums[at + 2] if as_label(state.bgp, v) else 0
+        state.bindings[v] = Binding(df, found_sums[i], found_sums[at], found_sums[at + 1], labels, 1 if old is None else old.occurs + 1)
+        if old is not None:
+            discard(old.df)
+    return int(seen.get["rows"])
+
+
+def _bind_locally(state: ReduceState, found: DataFrame) -> int:
     """Binding sets of a pattern's few matches in one job; returns the number of matches.
 
     Variables that are local already keep the degrees they have; only new ones are
@@ -193,7 +207,7 @@ def _bind_locally(state: ReduceState, found: DataFrame, bound: int) -> int:
             own = own.group_by("id").aggregate([(d, "max") for d in degrees]).rename_columns(["id", *degrees])
         old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in degrees]
         df = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
-        state.bindings[v] = Binding(df, own.num_rows, *sums, 1 if old is None else old.occurs + 1, bound if old is None else old.expected, own)
+        state.bindings[v] = Binding(df, own.num_rows, *sums, 1 if old is None else old.occurs + 1, own)
         if old is not None:
             discard(old.df)
     return table.num_rows
@@ -203,8 +217,8 @@ def intersect(state: ReduceState, v: str, hits: DataFrame, bound: int | None) ->
     """The binding of ``v`` restricted to ``hits``, or made from them."""
     old = state.bindings.get(v)
     if old is None:
-        return bind(state.g, with_degrees(state.g, hits, as_label(state.bgp, v)), bound)
-    made = bind(state.g, old.df.join(step.small(hits, bound), "id", "left_semi"), old.n, old.occurs + 1)
+        return bind(state.g, with_degrees(state.g, hits, as_label(state.bgp, v)))
+    made = bind(state.g, old.df.join(step.small(hits, bound), "id", "left_semi"), old.occurs + 1)
     discard(old.df)
     return made
 

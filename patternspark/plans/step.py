@@ -62,3 +62,23 @@ def apply(g: Graph, tp: TriplePattern, rows: DataFrame | None = None, pos: str =
     if len(shared) == len(tp.variables):
         return rows.join(found, shared, "left_semi")
     return small(rows, count).join(found, shared).select(*rows.columns, *[v for v in tp.variables if v not in shared])
+
+
+def size(g: Graph, tp: TriplePattern, rows: DataFrame | None, pos: str = "p", count: int | None = None) -> int:
+    """The most rows that ``rows`` can have after the pattern, without making them.
+
+    Exact where the pattern brings new variables and shares one: the matches of each
+    value are counted on both sides and the products summed.
+    """
+    found = matches(g, tp, pos)
+    if rows is None:
+        return found.count()
+    shared = [v for v in tp.variables if v in rows.columns]
+    before = rows.count() if count is None else count
+    if not shared:
+        return before * (found.count() if tp.variables else 1)
+    if len(shared) == len(tp.variables):
+        return before
+    times = lambda df, name: df.groupBy(*shared).agg(F.count(F.lit(1)).cast("decimal(38,0)").alias(name))
+    met = times(rows, "ours").join(times(found, "theirs"), shared)
+    return int(met.agg(F.coalesce(F.sum(F.col("ours") * F.col("theirs")), F.lit(0))).first()[0])
