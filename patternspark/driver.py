@@ -49,13 +49,15 @@ def shown(g: Graph, rows: DataFrame, kinds: dict[str, str]) -> DataFrame:
 
 
 def star(name: str, method: str) -> Query:
+    """A star workload by the printed rule ('rtj'), by expected rows ('fanout') or by the baseline ('naive')."""
+
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         g, bgp = workloads.star_graph(spark, sf_dir), workloads.STAR[name]
         if method == "naive":
             order = {"w02": (2, 4, 1, 3, 0, 5), "w09": (1, 3, 0, 5, 2, 4)}.get(name)
             rows = naive.evaluate(g, bgp, order)
         else:
-            rows = engine.answer(g, bgp, policy="fanout" if name == "w09" else "smallest")
+            rows = engine.answer(g, bgp, policy="fanout" if method == "fanout" else "smallest")
         if name == "w09":
             return shown(g, rows, RETURNS[name]).groupBy("s").agg(F.count(F.lit(1)).alias("n_rows"), F.count_distinct("c").alias("n_c"), F.sum("p").alias("sum_p"))
         return shown(g, rows, RETURNS[name])
@@ -89,6 +91,8 @@ STAR_SQL = {
 for _name, _sql in STAR_SQL.items():
     register(f"{_name}_rtj", star(_name, "rtj"), _sql)
     register(f"{_name}_naive", star(_name, "naive"), _sql)
+for _name in ("w02", "w09"):
+    register(f"{_name}_fanout", star(_name, "fanout"), STAR_SQL[_name])
 
 # Event graphs.
 EVENTS = """ev AS (SELECT lag(user_id) OVER (ORDER BY ts, event_id) AS s, user_id AS o, event_type AS t, CAST(json_extract(props, '$.k') AS INT) AS k FROM events),
@@ -210,11 +214,10 @@ def trace_sql(ctes: str, *steps: tuple[int, str]) -> str:
 W02_JOIN = ((2, "SELECT count(*) FROM supplier"), (3, "SELECT count(*) FROM supplier JOIN customer ON s_nationkey = c_nationkey"),
             (3, "SELECT count(*) FROM dealt JOIN customer ON c = c_custkey JOIN supplier ON s = s_suppkey WHERE c_nationkey = s_nationkey"))
 register("join_trace_w02", join_trace("w02"), trace_sql(BOUGHT_FROM, *W02_JOIN))
-register(
-    "join_trace_w09",
-    join_trace("w09", "fanout"),
-    trace_sql(f"{BOUGHT}, {BOUGHT_FROM}, {SUPPLIES}", (2, "SELECT count(*) FROM dealt"), (3, "SELECT count(*) FROM dealt JOIN bought USING (c)"), (3, "SELECT count(*) FROM dealt JOIN bought USING (c) JOIN supplies USING (s, p)")),
-)
+W09_FANOUT = ((2, "SELECT count(*) FROM dealt"), (3, "SELECT count(*) FROM dealt JOIN bought USING (c)"), (3, "SELECT count(*) FROM dealt JOIN bought USING (c) JOIN supplies USING (s, p)"))
+W09_PRINTED = ((2, "SELECT count(*) FROM dealt"), (3, "SELECT count(*) FROM dealt JOIN supplies USING (s)"), W09_FANOUT[2])
+register("join_trace_w09", join_trace("w09"), trace_sql(f"{BOUGHT}, {BOUGHT_FROM}, {SUPPLIES}", *W09_PRINTED))
+register("join_trace_w09_fanout", join_trace("w09", "fanout"), trace_sql(f"{BOUGHT}, {BOUGHT_FROM}, {SUPPLIES}", *W09_FANOUT))
 W02_ORDER = (2, 4, 1, 3, 0, 5)
 W02_NAIVE = ((1, "SELECT count(*) FROM nation"), (2, "SELECT (SELECT count(*) FROM customer) + (SELECT count(*) FROM supplier)"), (2, "SELECT count(*) FROM supplier"),
              (3, "SELECT (SELECT count(*) FROM supplier JOIN customer ON s_nationkey = c_nationkey) + (SELECT count(*) FROM supplier a JOIN supplier b USING (s_nationkey))"), *W02_JOIN[1:])
@@ -294,11 +297,16 @@ register(
 )
 register(
     "adjacency_sizes",
-    lambda spark, d: layout.adjacency(workloads.events_graph(spark, d).edges).select(key_of("v").alias("v"), F.size("out").cast("long").alias("n_out"), F.size("inn").cast("long").alias("n_in")),
+    lambda spark, d: _sizes(layout.adjacency(workloads.events_graph(spark, d), block=16)),
     f"{EV_DEG} SELECT v, d_out AS n_out, d_in AS n_in FROM deg",
 )
 
 
+def _sizes(parts: DataFrame) -> DataFrame:
+    own = lambda side: F.sum(F.when(F.col("side") == side, F.size("ends")).otherwise(0)).cast("long")
+    return parts.groupBy(key_of("v").alias("v")).agg(own("out").alias("n_out"), own("in").alias("n_in"))
+
+
 def _histogram(g: Graph) -> DataFrame:
     from .plans import estimator
 
@@ -388,6 +396,20 @@ register(
 )
 
 
+def shapes_sql(n: int = 100) -> str:
+    """The constants with the smallest hashes, and the edges that match each shape with them."""
+    ids = f"v AS (SELECT {TAGS['user'] * SPAN} + u AS id FROM (SELECT s AS u FROM eb UNION SELECT o FROM eb)), l AS (SELECT DISTINCT {term('predicate', 1100)} + k AS id FROM eb)"
+    drawn = ", ".join(f"d{salt} AS (SELECT id, row_number() OVER (ORDER BY md5('0:{salt}:' || id), id) - 1 AS i FROM {t} QUALIFY i < {n})" for salt, t in ((1, "v"), (2, "v"), (3, "l")))
+    trio = f"trio AS (SELECT range AS i, " + ", ".join(f"(SELECT id FROM d{salt} WHERE d{salt}.i = range % (SELECT count(*) FROM d{salt})) AS {c}" for salt, c in ((1, "cs"), (2, "co"), (3, "cp"))) + f" FROM range({n}))"
+    edges = f"e AS (SELECT {TAGS['user'] * SPAN} + s AS s, {term('predicate', 1100)} + k AS p, {TAGS['user'] * SPAN} + o AS o FROM eb)"
+    shapes = {"?s p o": "p = cp AND o = co", "s ?p o": "s = cs AND o = co", "s p ?o": "s = cs AND p = cp", "?s ?p o": "o = co", "?s p ?o": "p = cp", "s ?p ?o": "s = cs"}
+    rows = " UNION ALL ".join(f"SELECT '{k}' AS shape, (SELECT count(*) FROM e JOIN trio ON {on}) / {n}::DOUBLE AS measured" for k, on in shapes.items())
+    return f"WITH {EVENTS}, {ids}, {drawn}, {trio}, {edges} {rows}"
+
+
+register("measured_shapes", lambda spark, d: pathmodel.measured_matches(workloads.events_graph(spark, d, "k")), shapes_sql())
+
+
 def frontier_sql(labels: list[int]) -> str:
     steps = [f"p1 AS (SELECT o AS v, count(*) AS n FROM eb WHERE k = {labels[0]} GROUP BY o)"]
     steps += [f"p{i} AS (SELECT o AS v, sum(n) AS n FROM p{i - 1} JOIN eb ON s = v WHERE k = {x} GROUP BY o)" for i, x in enumerate(labels[1:], 2)]
@@ -418,6 +440,16 @@ def growth_surface(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("growth_surface_b", growth_surface, f"{frontier_sql(workloads.PATH_B)} SELECT CAST(k AS INT) AS k, v AS \"rows\", v / nullif(lag(v) OVER (ORDER BY k), 0) AS ratio FROM q")
 
 
+def percent_surface_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Percent change of the cell sum over numbers of labels and path lengths, on the two event graphs."""
+    of = {5: workloads.events_graph(spark, sf_dir), 100: workloads.events_graph(spark, sf_dir, "k")}
+    paths = lambda n_labels, k: [workloads.event_path((workloads.PATH_A if n_labels == 5 else workloads.PATH_B)[:k])]
+    return measures.percent_surface(of, paths, (1, 2, 3), seconds=False).drop("pct_seconds")
+
+
+register("percent_surface_cells", percent_surface_cells)
+
+
 # The query language.
 def text_query(text: str, kinds: dict[str, str]) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -454,6 +486,21 @@ def bounded_path(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 register("op_bounded_path", bounded_path, f"WITH RECURSIVE {EVENTS}, r(v) AS (SELECT o FROM ea WHERE s = 5 AND t = 'error' UNION SELECT o FROM ea JOIN r ON s = v WHERE t = 'error') SELECT v AS x FROM r")
 
+def long_path(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pairs along a chain of 24 edges."""
+    return shown(None, query(graphs.kept(graphs.build_chain, spark, sf_dir), "SELECT ?x ?y { ?x next+ ?y }"), {"x": "key", "y": "key"})
+
+
+register("op_long_path", long_path, "SELECT CAST(a.n_nationkey AS BIGINT) AS x, CAST(b.n_nationkey AS BIGINT) AS y FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey")
+register("op_number_literal", text_query("SELECT ?p { ?p size 5 . ?p a Part }", {"p": "key"}), "SELECT p_partkey AS p FROM part WHERE p_size = 5")
+RICHER = "?s a Supplier . ?s inNation ?n . ?s acctbal ?z FILTER(?z > ?b)"
+register("op_optional_filter", text_query(f"SELECT ?c ?s {{ ?c a Customer . ?c inNation ?n . ?n inRegion region:1 . ?c acctbal ?b OPTIONAL {{ {RICHER} }} }}", {"c": "key", "s": "key"}),
+         "SELECT c_custkey AS c, s_suppkey AS s FROM customer JOIN nation ON c_nationkey = n_nationkey LEFT JOIN supplier ON s_nationkey = c_nationkey AND s_acctbal > c_acctbal WHERE n_regionkey = 1")
+register("op_not_exists_filter", text_query(f"SELECT ?c {{ ?c a Customer . ?c inNation ?n . ?c acctbal ?b FILTER NOT EXISTS {{ {RICHER} }} }}", {"c": "key"}),
+         "SELECT c_custkey AS c FROM customer WHERE NOT EXISTS (SELECT 1 FROM supplier WHERE s_nationkey = c_nationkey AND s_acctbal > c_acctbal)")
+register("op_avg_distinct", text_query("SELECT ?g (AVG(DISTINCT ?z) AS ?mean) (AVG(?z) AS ?plain) { ?p brand ?g . ?p size ?z } GROUP BY ?g", {"g": "lex", "mean": "value", "plain": "value"}),
+         "SELECT p_brand AS g, avg(DISTINCT p_size) AS mean, avg(p_size) AS plain FROM part GROUP BY 1")
+
 # Operators around the methods.
 register(
     "op_asof",
@@ -501,7 +548,7 @@ register("links_hosts", links_hosts, """SELECT regexp_extract(url, '://([^/?#]*)
 def turns_path(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = graphs.kept(graphs.build_turns, spark, sf_dir)
     rows = engine.answer(g, workloads.path([g.names["user"], g.names["assistant"]]))
-    return rows.groupBy(F.floor(key_of("v2") / 10_000).cast("long").alias("conv_id")).agg(F.count(F.lit(1)).alias("n_paths"))
+    return rows.groupBy(F.floor(key_of("v2") / graphs.TURNS).cast("long").alias("conv_id")).agg(F.count(F.lit(1)).alias("n_paths"))
 
 
 register(
@@ -520,10 +567,10 @@ register("doc_star", doc_star, "SELECT doc_id AS d, source AS s FROM documents J
 
 
 def same_label(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs of vectors of one label, counted per label: the class is shared by both patterns."""
+    """Pairs of vectors of one label: they follow from the size of each class."""
     g = graphs.kept(graphs.build_vectors, spark, sf_dir)
-    rows = query(g, "SELECT ?l (COUNT(*) AS ?n) { ?a label ?l . ?b label ?l FILTER(?a != ?b) } GROUP BY ?l")
-    return rows.select((key_of("l") - 1000).alias("label"), "n")
+    rows = query(g, "SELECT ?l (COUNT(?a) AS ?n) { ?a label ?l } GROUP BY ?l HAVING (COUNT(?a) > 1)")
+    return rows.select((key_of("l") - 1000).alias("label"), (F.col("n") * (F.col("n") - 1)).alias("n"))
 
 
 register("same_label", same_label, "SELECT CAST(label AS BIGINT) AS label, count(*) * (count(*) - 1) AS n FROM embeddings WHERE label IS NOT NULL GROUP BY label HAVING count(*) > 1")

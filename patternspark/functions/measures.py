@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import Bgp, Graph
-from ..plans import naive
+from ..plans import engine, naive
 from ..plans.trace import Trace
 
 WORD_BYTES = 8
@@ -81,6 +81,29 @@ def empirical_inflection(sizes: DataFrame) -> DataFrame:
     return cross.select((F.col("n_labels") + (F.col("t2") - F.col("n_labels")) * (F.col("ratio") - 1) / (F.col("ratio") - F.col("r2"))).alias("inflection")).orderBy("inflection").limit(1)
 
 
+def path_costs(g: Graph, bgp: Bgp) -> tuple[int, float, int, float]:
+    """Cells and seconds of reduce-then-join and of the baseline in the written order."""
+    ours, base = Trace(), Trace()
+    engine.answer(g, bgp, trace=ours, shortcut=False)
+    naive.evaluate(g, bgp, tuple(range(len(bgp))), base)
+    return ours.cell_sum(), timed(lambda: engine.answer(g, bgp)), base.cell_sum(), timed(lambda: naive.evaluate(g, bgp, tuple(range(len(bgp)))))
+
+
+def percent_surface(graphs: dict[int, Graph], paths: Callable[[int, int], list[Bgp]], lengths: Iterable[int], seconds: bool = True) -> DataFrame:
+    """``n_labels``, ``k`` and the percent change of cells, and of seconds if asked for, from ours to the baseline.
+
+    ``graphs`` has a graph for each number of labels; ``paths`` gives the path queries
+    of a number of labels and a length.  Sums are taken over the queries of a point.
+    """
+    rows, spark = [], next(iter(graphs.values())).spark
+    for n_labels, g in graphs.items():
+        for k in lengths:
+            costs = [path_costs(g, bgp) for bgp in paths(n_labels, k)]
+            ours, ours_s, base, base_s = (sum(x) for x in zip(*costs, strict=True))
+            rows.append((n_labels, k, ours, base, float(percent_change(ours, base)) if ours else None, float(percent_change(ours_s, base_s)) if seconds else None))
+    return spark.createDataFrame(rows, "n_labels int, k int, ours_cells long, base_cells long, pct_cells double, pct_seconds double")
+
+
 def relative_error(estimate, actual):
     return F.abs(estimate - actual) / actual
 

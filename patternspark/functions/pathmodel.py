@@ -88,7 +88,10 @@ def v_next(e_before: float, n_labels: float) -> float:
 
 
 def frontier(g: Graph, labels: Sequence[int]) -> DataFrame:
-    """``k``, ``v_size``, ``e_size``, ``t_size``, ``v_predicted``, ``rel_error`` along a path query.
+    """``k``, ``v_size``, ``e_size``, ``t_size``, ``e_distinct``, ``v_predicted``, ``rel_error`` along a path query.
+
+    ``v_size`` and ``e_size`` count ends and the edges that leave them as lists;
+    ``t_size`` labels and ``e_distinct`` edges of the distinct ends.
 
     Ends are kept with multiplicities, one row per vertex, so the state is bounded
     by the vertices however many paths there are.
@@ -105,19 +108,21 @@ def frontier(g: Graph, labels: Sequence[int]) -> DataFrame:
             discard(state)
         state = fresh
         sums = state.join(g.degrees, "v", "left").agg(F.coalesce(F.sum("n"), F.lit(0)).cast("double"), F.coalesce(F.sum(F.col("n") * F.col("d_out")), F.lit(0)).cast("double")).first()
-        seen = g.layout("s").join(state.select(F.col("v").alias("s")), "s", "left_semi").select("p").distinct().count()
+        out = g.typed_degrees.where(F.col("side") == "out").join(state.select("v"), "v", "left_semi")
+        seen, distinct = out.agg(F.count_distinct("p"), F.coalesce(F.sum("n"), F.lit(0))).first()
         predicted = v_next(e_before, n_labels)
-        rows.append((k, sums[0], sums[1], seen, predicted, abs(predicted - sums[0]) / sums[0] if sums[0] else None))
+        rows.append((k, sums[0], sums[1], seen, distinct, predicted, abs(predicted - sums[0]) / sums[0] if sums[0] else None))
         e_before = sums[1]
-    return spark.createDataFrame(rows, "k int, v_size double, e_size double, t_size long, v_predicted double, rel_error double")
+    return spark.createDataFrame(rows, "k int, v_size double, e_size double, t_size long, e_distinct long, v_predicted double, rel_error double")
 
 
 def measured_matches(g: Graph, n: int = 100, seed: int = 0) -> DataFrame:
     """``shape``, ``measured``: mean matches over ``n`` constants drawn uniformly for each shape.
 
-    Subjects and objects are drawn from the vertices, labels from the labels.
+    Subjects and objects are drawn from the vertices, labels from the labels, those
+    with the smallest MD5 of seed, salt and id; fewer than ``n`` are taken in turn.
     """
-    pick = lambda df, c, salt: [r[0] for r in df.orderBy(F.xxhash64(F.lit(seed), F.lit(salt), F.col(c))).limit(n).select(c).collect()]
+    pick = lambda df, c, salt: [r[0] for r in df.orderBy(F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit(str(salt)), F.col(c).cast("string")).cast("binary")), c).limit(n).select(c).collect()]
     ss, oo, pp = pick(g.degrees, "v", 1), pick(g.degrees, "v", 2), pick(g.labels, "p", 3)
     pad = lambda xs: [xs[i % len(xs)] for i in range(n)] if xs else []
     trio = g.spark.createDataFrame(list(zip(range(n), pad(ss), pad(pp), pad(oo), strict=False)), "i int, cs long, cp long, co long")
@@ -129,3 +134,31 @@ def measured_matches(g: Graph, n: int = 100, seed: int = 0) -> DataFrame:
     return g.spark.createDataFrame(means, "shape string, measured double")
 
 
+def label_hits(g: Graph, label: int) -> DataFrame:
+    """``hits``, ``measured``, ``predicted``: vertices by their out-edges of a label, as counted and as the binomial expects.
+
+    The prediction sums the binomial over the out-degrees of all vertices, one row for
+    each distinct degree, at the number of labels of the graph.
+    """
+    n_labels = g.labels.count()
+    own = g.typed_degrees.where((F.col("p") == label) & (F.col("side") == "out")).groupBy(F.col("n").cast("int").alias("hits")).agg(F.count(F.lit(1)).alias("measured"))
+    degrees = g.degrees.groupBy("d_out").agg(F.count(F.lit(1)).alias("vertices"))
+    top = int(own.agg(F.coalesce(F.max("hits"), F.lit(0))).first()[0])
+    # One row for each distinct out-degree, at most 2 sqrt(edges).
+    predicted = [0.0] * (top + 1)
+    for d, vertices in degrees.toLocalIterator():
+        for k in range(min(top, d) + 1):
+            predicted[k] += vertices * binomial(int(d), n_labels, k)
+    table = g.spark.createDataFrame(list(enumerate(predicted)), "hits int, predicted double")
+    untouched = F.lit(g.degrees.count()) - F.coalesce(F.sum("measured"), F.lit(0))
+    measured = own.unionByName(own.agg(untouched.alias("measured")).select(F.lit(0).alias("hits"), "measured"))
+    return table.join(measured, "hits", "left").select("hits", F.coalesce("measured", F.lit(0)).alias("measured"), "predicted")
+
+
+def label_survival(g: Graph, labels: Sequence[int]) -> DataFrame:
+    """``k``, ``edges``, ``measured``, ``predicted``: labels on the edges that leave each step's ends, as counted and as expected."""
+    n_labels, rows = g.labels.count(), []
+    for r in frontier(g, labels).collect():
+        distinct = r["e_distinct"]
+        rows.append((r["k"], int(distinct), r["t_size"], n_labels * (1 - missing_label_prob(n_labels, distinct))))
+    return g.spark.createDataFrame(rows, "k int, edges long, measured long, predicted double")

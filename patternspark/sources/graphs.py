@@ -148,6 +148,15 @@ def build_vectors(spark: SparkSession, sf_dir: str) -> Graph:
     return layout.stored(edges, None, names)
 
 
+def build_chain(spark: SparkSession, sf_dir: str) -> Graph:
+    """From each nation to the nation of the next key: one path through all of them."""
+    names = {"next": term("predicate", 600)}
+    nations = table(spark, sf_dir, "nation").select("n_nationkey")
+    after = nations.select(F.col("n_nationkey").alias("k"))
+    edges = nations.join(after, F.col("k") == F.col("n_nationkey") + 1)
+    return layout.stored(edges.select(entity("nation", "n_nationkey").alias("s"), F.lit(names["next"]).alias("p"), entity("nation", "k").alias("o")), None, names)
+
+
 def build_items(spark: SparkSession, sf_dir: str) -> Graph:
     """Benchmark items and their whole texts as literals: long, odd characters and all."""
     names = {"text": term("predicate", 500)}
@@ -158,13 +167,18 @@ def build_items(spark: SparkSession, sf_dir: str) -> Graph:
     return layout.stored(facts.join(terms.select("id", "datatype", "lang", "lex"), ["datatype", "lang", "lex"]).select("s", "p", F.col("id").alias("o")), terms, names)
 
 
+#: Turns that a conversation may have: 2^20, which leaves 2^28 conversations; larger numbers are an error.
+TURNS = 1 << 20
+
+
 def build_turns(spark: SparkSession, sf_dir: str) -> Graph:
     """From each turn of a conversation to its next turn, labelled by the next turn's role."""
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role")
     w = Window.partitionBy("conv_id").orderBy("turn")
     roles = {r: term("predicate", 300 + i) for i, r in enumerate(("system", "user", "assistant"))}
     label = F.create_map(*[x for r, i in roles.items() for x in (F.lit(r), F.lit(i))])
-    vertex = lambda t: F.lit(TAGS["conversation"] * SPAN) + F.col("conv_id") * 10_000 + t
+    fits = (F.col("conv_id") < SPAN // TURNS) & (F.col("turn") < TURNS)
+    vertex = lambda t: F.when(fits, F.lit(TAGS["conversation"] * SPAN) + F.col("conv_id") * TURNS + t).otherwise(F.raise_error(F.lit("a turn's number is too large")))
     pairs = turns.withColumn("before", F.lag("turn").over(w)).where("before IS NOT NULL")
     edges = pairs.select(vertex(F.col("before")).alias("s"), label[F.col("role")].alias("p"), vertex(F.col("turn")).alias("o")).where("p IS NOT NULL")
     return layout.stored(edges, None, roles)

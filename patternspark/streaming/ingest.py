@@ -9,7 +9,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
@@ -80,11 +80,8 @@ def succession(events: DataFrame, key: str = "user_id") -> DataFrame:
     if events.isStreaming:
         return rows.groupBy("key").applyInPandasWithState(pairs, schema, "last string", "append", "NoTimeout")
 
-    def batch(pdf: pd.DataFrame) -> pd.DataFrame:
-        types = pdf.sort_values(["ts", "event_id"])["event_type"].tolist()
-        return pd.DataFrame({"key": pdf["key"].iloc[:1].tolist() * (len(types) - 1), "s": types[:-1], "o": types[1:]})
-
-    return rows.groupBy("key").applyInPandas(batch, schema)
+    before = F.lag("event_type").over(Window.partitionBy("key").orderBy("ts", "event_id"))
+    return rows.select("key", before.alias("s"), F.col("event_type").alias("o")).where("s IS NOT NULL")
 
 
 def append_triples(events: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
@@ -102,3 +99,28 @@ def run_to_memory(spark: SparkSession, df: DataFrame, name: str, checkpoint: str
     query.awaitTermination()
     out = spark.table(name)
     return then(out) if then else out
+
+
+def keep_statistics(events: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
+    """Keep degrees and label counts current: each batch writes what it adds to a folder of its own.
+
+    A batch that is run again replaces its folder, so nothing is counted twice.
+    """
+
+    def sink(batch: DataFrame, number: int) -> None:
+        triples = as_triples(batch)
+        sides = F.array(*[F.struct(F.lit(kind).alias("kind"), F.col(c).alias("term")) for kind, c in (("out", "s"), ("in", "o"), ("label", "p"))])
+        added = triples.select(F.inline(sides)).groupBy("kind", "term").agg(F.count(F.lit(1)).alias("n"))
+        added.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return prepared(events).writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(sink).start()
+
+
+def statistics(spark: SparkSession, path: str) -> DataFrame:
+    """``kind`` ('out', 'in' or 'label'), ``term``, ``n``: the sums of what all batches added."""
+    return spark.read.schema("kind string, term string, n long").parquet(path).groupBy("kind", "term").agg(F.sum("n").alias("n"))
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came later than the watermark allows and were dropped, over the query's recent batches."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
