@@ -109,8 +109,8 @@ def test_introductory_example(spark):
     for order in ((0, 1), (1, 0)):
         trace = Trace()
         naive.evaluate(g, bgp, order, trace)
-        walked.append(trace.steps[0].m + trace.steps[1].rows + (trace.steps[0].m - 4 if order == (0, 1) else 0))
-    assert trace.steps[0].m == 7 and walked[0] == 5 and walked[1] == 8
+        walked.append(trace.walked())
+    assert walked == [5, 8]
     assert measures.wasted_share(g, bgp, (0, 1)).collect()[0].share == 0.75
     trace = Trace()
     assert brute.got(engine.answer(g, bgp, trace=trace), "abc") == [(0, 4, 9)]
@@ -193,6 +193,31 @@ def test_estimator_bounds_hold(spark):
     assert estimator.q_error(2, 8) == 4
 
 
+def test_degree_estimate_sees_hubs(spark):
+    """Ends of edges are hubs more often than vertices are: the mean fan-out misses that, the distribution does not."""
+    rng = random.Random(4)
+    hubs = [h for h in range(40) for _ in range(1 + 400 // (h + 1))]
+    triples = {(rng.choice(hubs), p, rng.choice(hubs)) for p in (100, 101, 102) for _ in range(600)}
+    g, bgp = brute.graph(spark, triples), [T("a", 100, "b"), T("b", 101, "c"), T("c", 102, "d")]
+    state, actual = reduce.run(g, bgp), len(brute.answers(triples, bgp))
+    mean, spread = (estimator.q_error(f(state), actual) for f in (estimator.rows, estimator.rows_by_degree))
+    assert spread < mean and spread < 1.6
+    single = [T("a", 100, "b")]
+    assert estimator.rows_by_degree(reduce.run(g, single)) == pytest.approx(len(brute.answers(triples, single)), rel=0.01)
+
+
+def test_capped_orders_stop_before_the_step(spark, monkeypatch):
+    """The size of a step is known before it is run: an order beyond the cap never makes the rows."""
+    triples = {(i, 100, 0) for i in range(300)} | {(0, 101, i) for i in range(300)}
+    g, bgp = brute.graph(spark, triples), [T("a", 100, "b"), T("b", 101, "c")]
+    made = []
+    monkeypatch.setattr(naive, "held", lambda df, *a, f=naive.held: made.append(f(df, *a)) or made[-1])
+    with pytest.raises(OverflowError):
+        naive.evaluate(g, bgp, (0, 1), Trace(), max_cells=10_000)
+    assert len(made) == 1 and made[0][1] == [300]
+    assert naive.step.size(g, bgp[1], naive.evaluate(g, bgp[:1], (0,))) == 90_000
+
+
 def test_counted_intersection(spark):
     sets = [spark.createDataFrame([(i,) for i in xs], "id long") for xs in ([1, 2, 3, 3], [2, 3, 4], [3, 2, 9])]
     assert sorted(r.id for r in reduce.intersect_counted(sets).collect()) == [2, 3]

@@ -27,7 +27,9 @@ def test_identities(spark, sf):
     n = g.edges.count()
     sums = g.degrees.agg(F.sum("d_in"), F.sum("d_out")).first()
     assert g.size == n == sums[0] == sums[1]
-    back = layout.adjacency(g.edges).select(F.col("v").alias("s"), F.inline("out")).select("s", "p", F.col("nbr").alias("o"))
+    parts = layout.adjacency(g, block=8)
+    assert parts.agg(F.max("part")).first()[0] > 0 and parts.agg(F.max(F.size("ends"))).first()[0] < 40
+    back = parts.where("side = 'out'").select(F.col("v").alias("s"), F.inline("ends")).select("s", "p", F.col("nbr").alias("o"))
     assert back.exceptAll(g.edges).isEmpty() and back.count() == n
     for other in (g.by_p, g.by_o):
         assert other.exceptAll(g.edges).isEmpty() and other.count() == n
@@ -138,6 +140,80 @@ def test_query_language(spark, sf, star):
         parse("SELECT ?x { ?x a }")
 
 
+@pytest.fixture(scope="module")
+def sized(spark):
+    """Two things with a size, a number and a limit; 5 is spelled twice, as a whole number and as a double."""
+    terms = spark.createDataFrame(
+        [(1000, "int", "", "5", 5.0, None), (1001, "double", "", "5.0", 5.0, None), (1002, "int", "", "7", 7.0, None), (1003, "int", "", "8", 8.0, None)],
+        "id long, datatype string, lang string, lex string, num double, ts timestamp",
+    )
+    names = {"size": 1, "limit": 2, "like": 3}
+    edges = [(10, 1, 1000), (11, 1, 1001), (12, 1, 1003), (10, 2, 1002), (11, 2, 1003), (12, 2, 1002), (10, 3, 11), (11, 3, 12), (10, 3, 12)]
+    return Graph(spark.createDataFrame(edges, "s long, p long, o long"), terms=terms, names=names)
+
+
+def values(df):
+    return sorted(tuple(r) for r in df.collect())
+
+
+def test_numbers_match_in_every_spelling(sized):
+    assert values(query(sized, "SELECT ?x { ?x size 5 }")) == [(10,), (11,)]
+    assert values(query(sized, "SELECT ?x ?v { VALUES ?v { 5 8 } ?x size ?v }")) == [(10, 1000), (11, 1001), (12, 1003)]
+    assert values(query(sized, "SELECT ?x { ?x size 6 }")) == [] and values(query(sized, "SELECT ?x { ?x like/size 8 }")) == [(10,), (11,)]
+
+
+def test_filters_over_outer_variables(sized):
+    """A filter inside OPTIONAL or EXISTS may read variables of the group around it."""
+    optional = query(sized, "SELECT ?x ?b { ?x size ?z OPTIONAL { ?x limit ?b FILTER(?b > ?z) } }")
+    assert values(optional.fillna(0)) == [(10, 1002), (11, 1003), (12, 0)]
+    bigger = "{ ?y size ?w . ?x like ?y FILTER(?w > ?z) }"
+    assert values(query(sized, f"SELECT ?x {{ ?x size ?z FILTER EXISTS {bigger} }}")) == [(10,), (11,)]
+    assert values(query(sized, f"SELECT ?x {{ ?x size ?z FILTER NOT EXISTS {bigger} }}")) == [(12,)]
+    assert values(query(sized, "SELECT ?x { ?x size ?z FILTER NOT EXISTS { ?y size ?w FILTER(?w > ?z) } }")) == [(12,)]
+
+
+def test_distinct_aggregates(sized):
+    row = query(sized, "SELECT (AVG(DISTINCT ?n) AS ?a) (AVG(?n) AS ?b) (SUM(DISTINCT ?n) AS ?c) { ?x size ?z BIND(?z + 0 AS ?n) }").first()
+    assert row.a == 6.5 and row.b == 6.0 and row.c == 13.0
+    text = query(sized, "SELECT (GROUP_CONCAT(DISTINCT ?z) AS ?a) (GROUP_CONCAT(?z) AS ?b) { ?x limit ?z }").first()
+    assert text.a == "7 8" and text.b == "7 7 8"
+
+
+def test_long_repeated_paths(spark):
+    g = Graph(spark.createDataFrame([(i, 1, i + 1) for i in range(40)], "s long, p long, o long"), names={"nx": 1, "n0": 0})
+    assert query(g, "SELECT ?y { n0 nx+ ?y }").count() == 40
+    with pytest.raises(OverflowError):
+        query(g, "SELECT ?y { n0 nx+ ?y }", max_path=20)
+    ring = Graph(spark.createDataFrame([(i, 1, (i + 1) % 3) for i in range(3)] + [(7, 1, 0)], "s long, p long, o long"), names={"nx": 1})
+    assert values(query(ring, "SELECT ?x { ?x nx+ ?x }")) == [(0,), (1,), (2,)]
+
+
+def test_escapes_are_read_once(spark):
+    cases = {r'"a\\tb"': r"a\tb", r'"a\tb"': "a\tb", r'"\u00e9\U0001F642"@en': "é\U0001f642", r'"\\u0041"': r"\u0041", r'"\"q\" \'x\' \\"': "\"q\" 'x' \\", '""': "", r'"x"^^<http://t>': "x"}
+    rows = spark.createDataFrame([(k, v) for k, v in cases.items()], "t string, want string").withColumn("got", ntriples.unescaped(F.col("t")))
+    for r in rows.collect():
+        assert r.got == r.want, r.t
+
+
+def test_bindings_as_delimited_text(spark, tmp_path):
+    rows = spark.createDataFrame([("a,b", 'say "x"', None), ("c", "", 2)], "x string, y string, z long")
+    for sep in (",", "\t"):
+        ntriples.write_bindings_csv(rows, str(tmp_path / f"r{ord(sep)}"), sep)
+        back = spark.read.option("header", True).option("sep", sep).option("escape", '"').csv(str(tmp_path / f"r{ord(sep)}"))
+        assert sorted(r.x for r in back.collect()) == ["a,b", "c"] and back.where("z = 2").count() == 1 and back.where("y = 'say \"x\"'").count() == 1
+
+
+def test_label_model_against_counts(spark):
+    """The binomial over all degrees and the share of labels that survive, beside what a graph with random labels has."""
+    g = rmat.graph(spark, 8, 16)
+    rows = pathmodel.label_hits(g, rmat.label_id(3)).orderBy("hits").collect()
+    vertices, edges = g.degrees.count(), g.edges.where(F.col("p") == rmat.label_id(3)).count()
+    assert sum(r.measured for r in rows) == vertices and sum(r.hits * r.measured for r in rows) == edges
+    assert sum(r.predicted for r in rows) == pytest.approx(vertices, rel=0.02) and rows[0].predicted == pytest.approx(rows[0].measured, rel=0.15)
+    kept = pathmodel.label_survival(g, [rmat.label_id(x) for x in (1, 2)]).collect()
+    assert all(abs(r.measured - r.predicted) <= 1 for r in kept if r.edges > 500)
+
+
 def test_filter_seeds_a_binding(spark, star):
     from patternspark.query.algebra import Evaluator
 
@@ -189,6 +265,11 @@ def test_streams_equal_batches(spark, sf, tmp_path):
     assert got.count() == ingest.succession(batch).count()
     ingest.append_triples(stream(), str(tmp_path / "out"), str(tmp_path / "c3")).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() == batch.count()
+    kept = ingest.keep_statistics(stream(), str(tmp_path / "stats"), str(tmp_path / "c4"))
+    kept.awaitTermination()
+    counts = {(r.kind, r.term): r.n for r in ingest.statistics(spark, str(tmp_path / "stats")).collect()}
+    assert {t: n for (kind, t), n in counts.items() if kind == "label"} == {r.event_type: r.n for r in ingest.label_counts(batch).collect()}
+    assert sum(n for (kind, _), n in counts.items() if kind == "out") == batch.count() and ingest.late_rows(kept) == 0
     bound = batch.select(F.col("user_id").alias("id")).distinct().limit(3)
     assert ingest.standing_pattern(batch, bound).count() > 0 and ingest.two_steps(batch, "click", "view").count() >= 0
     assert ingest.windowed_counts(batch).agg(F.sum("n")).first()[0] == batch.count()
