@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph, is_var
-from . import join
+from . import join, step
 from .reduce import ReduceState
 
 
@@ -60,72 +60,70 @@ def rows(state: ReduceState) -> float:
     return float(count)
 
 
-def bins_of(g: Graph, labels: list[int]) -> tuple[dict[int, int], dict[tuple[int, str], dict[int, tuple[int, int]]]]:
-    """Vertices per bin of total degree, and per label and side the edges and vertices in each bin.
-
-    Bins are powers of two: at most 64 rows, and 128 for each label of the query.
-    """
-    degree = g.degrees.select("v", F.floor(F.log2(F.col("d_in") + F.col("d_out"))).cast("int").alias("bin"))
-    vertices = {r[0]: r[1] for r in degree.groupBy("bin").agg(F.count(F.lit(1))).collect()}
-    typed = g.typed_degrees.where(F.col("p").isin(labels)).join(degree, "v").groupBy("p", "side", "bin").agg(F.sum("n"), F.count(F.lit(1)))
-    edges: dict[tuple[int, str], dict[int, tuple[int, int]]] = {}
-    for p, side, b, n, own in typed.collect():
-        edges.setdefault((p, side), {})[b] = (n, own)
-    return vertices, edges
-
-
 def rows_by_degree(state: ReduceState) -> float:
     """Expected rows of the answer from degree distributions.
 
-    The rows of the intermediate are kept as a distribution of each column over bins
-    of total degree.  A pattern multiplies a bin by the mean fan-out of the bin's
-    vertices, so that a column whose values are hubs, as the ends of edges are, grows
-    more than a mean over all vertices says.  A new column is distributed like the
-    other ends of the label's edges, cut to the share that its binding set leaves.
+    Each pattern's edges are cut to the binding sets, and the degrees of their ends
+    counted.  The rows of the intermediate are kept as a distribution of each column
+    over bins of total degree (powers of two, at most 64).  A pattern multiplies a
+    bin by its mean fan-out there, weighted by how often the pattern that brought the
+    column reaches each vertex: ends of edges are hubs more often than vertices are.
+    Only sums per bin reach the driver.
     """
     left, g = join.relevant(state.bgp), state.g
-    if state.empty or not left or any(is_var(state.bgp[i].p) for i in left):
+    if state.empty or not left:
         return rows(state)
-    vertices, edges = bins_of(g, sorted({state.bgp[i].p for i in left}))
-    spread: dict[str, dict[int, float]] = {}
-    count = 1.0
-
-    def kept(v: str, side: dict[int, tuple[int, int]]) -> float:
-        return min(1.0, state.bindings[v].n / max(1, sum(n for _, n in side.values()))) if v in state.bindings else 1.0
-
-    while left:
-        able = [i for i in left if not spread or set(state.bgp[i].variables) & set(spread)] or left
-        i = min(able, key=lambda k: (join.estimated_rows(state, k, tuple(spread), round(count) if spread else None), k))
+    bins = g.degrees.select("v", F.floor(F.log2(F.col("d_in") + F.col("d_out"))).cast("int").alias("bin"))
+    ends, edges = {}, {}
+    for i in left:
         tp = state.bgp[i]
-        ends = {x: edges.get((tp.p, side), {}) for x, side in ((tp.s, "out"), (tp.o, "in"))}
-        total = sum(n for n, _ in ends[tp.s].values())
-        known = [x for x in tp.variables if x in spread]
-        fresh = [x for x in tp.variables if x not in spread]
-        fixed = [x for x in (tp.s, tp.o) if not is_var(x)]
-        before = count
-        if known:
-            x = known[0]
-            fan = {b: ends[x].get(b, (0, 0))[0] / vertices[b] for b in spread[x]}
-            grown = {b: w * fan[b] for b, w in spread[x].items()}
-        else:
-            x = fresh[0]
-            grown = {b: float(n) for b, (n, _) in ends[x].items()}
-            before = 1.0
-            spread[x] = grown
-            fresh = fresh[1:]
-            grown = {b: w * kept(x, ends[x]) for b, w in grown.items()}
-        for y in fixed + known[1:]:  # a second end that is fixed or seen must be the right one
-            share = 1.0 / max(1, sum(n for _, n in ends[y].values()))
-            grown = {b: w * share for b, w in grown.items()}
-        for y in fresh:
-            grown = {b: w * kept(y, ends[y]) for b, w in grown.items()}
-        count = sum(grown.values())
-        for c in spread:
-            spread[c] = grown if c == x else {b: w * count / before for b, w in spread[c].items()} if before else {}
-        for y in fresh:
-            spread[y] = {b: count * n / max(1, total) for b, (n, _) in ends[y].items()}
+        found = step.matches(g, tp, "p", state.allowed(tp.variables))
+        edges[i] = found.count()
+        for v in tp.variables:
+            ends[i, v] = found.groupBy(F.col(v).alias("v")).agg(F.count(F.lit(1)).cast("double").alias("d"))
+
+    def by_bin(df: DataFrame, value) -> dict[int, float]:
+        return {r[0]: float(r[1]) for r in df.join(bins, "v").groupBy("bin").agg(F.sum(value)).collect()}
+
+    first = min(left, key=lambda i: (edges[i], i))
+    count = float(edges[first])
+    spread = {v: by_bin(ends[first, v], "d") for v in state.bgp[first].variables}
+    source = dict.fromkeys(spread, first)
+    left.remove(first)
+    while left:
+        able = [i for i in left if set(state.bgp[i].variables) & set(spread)]
+        if not able:  # another part of the query: a product
+            i = min(left, key=lambda i: (edges[i], i))
+            spread = {c: {b: w * edges[i] for b, w in bins_of.items()} for c, bins_of in spread.items()}
+            count *= edges[i]
+            spread |= {v: _scaled(by_bin(ends[i, v], "d"), count) for v in state.bgp[i].variables}
+            source |= dict.fromkeys(state.bgp[i].variables, i)
+            left.remove(i)
+            continue
+        grown_by = {}
+        for i in able:
+            x = next(v for v in state.bgp[i].variables if v in spread)
+            ours, theirs = ends[source[x], x], ends[i, x].withColumnRenamed("d", "e")
+            met, all_of = by_bin(ours.join(theirs, "v"), F.col("d") * F.col("e")), by_bin(ours, "d")
+            grown = {b: w * met.get(b, 0.0) / all_of[b] for b, w in spread[x].items() if all_of.get(b)}
+            for y in state.bgp[i].variables:  # a second end that is there already must be the right one
+                if y != x and y in spread:
+                    grown = {b: w / max(1, ends[i, y].count()) for b, w in grown.items()}
+            grown_by[i] = (x, grown)
+        i = min(able, key=lambda i: (sum(grown_by[i][1].values()), i))
+        x, grown = grown_by[i]
+        before, count = count, sum(grown.values())
+        spread = {c: grown if c == x else {b: w * count / before for b, w in own.items()} if before else {} for c, own in spread.items()}
+        for y in state.bgp[i].variables:
+            if y not in spread:
+                spread[y], source[y] = _scaled(by_bin(ends[i, y], "d"), count), i
         left.remove(i)
-    return float(count)
+    return count
+
+
+def _scaled(weights: dict[int, float], total: float) -> dict[int, float]:
+    whole = sum(weights.values())
+    return {b: w * total / whole for b, w in weights.items()} if whole else {}
 
 
 def degree_histogram(g: Graph, side: str = "out") -> DataFrame:
