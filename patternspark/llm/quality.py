@@ -8,9 +8,9 @@ document must still hold enough words, in number and in share, or it is rejected
 as depleted.
 
 A word is a maximal run of characters other than space, tab, LF, VT, FF and CR.
-Repeated words are found inside the row: the hashes of all 8-word windows are
-sorted with their places, places of equal neighbours are put in order again, and
-each adds the words up to the next such place, 8 at most.
+Repeated words are found inside the row: words are hashed once, the hashes of all
+windows of eight of those are sorted with their places, places of equal neighbours
+are put in order again, and each adds the words up to the next such place, 8 at most.
 
 Defined results: a null text has no words and fails the base rules; a null host
 is a host of its own; equal texts of a host are one document for line counts and
@@ -63,10 +63,10 @@ def measured(rows: DataFrame) -> DataFrame:
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("_n_dup_lines"),
         F.transform("_lines", line_key).alias("_line_keys"),
         F.transform("_lines", lambda x: F.size(words_of(x))).alias("_line_words"),
-        F.expr(
-            f"CASE WHEN size(_words) >= {WINDOW} THEN transform(sequence(1, size(_words) - {WINDOW - 1}), i -> xxhash64(slice(_words, i, {WINDOW}))) END"
-        ).alias("_windows"),
+        F.transform("_words", lambda x: F.xxhash64(x)).alias("_hashes"),
     )
+    window = ", ".join(f"_hashes[i + {k}]" for k in range(WINDOW))
+    counted = counted.withColumn("_windows", F.expr(f"CASE WHEN size(_hashes) >= {WINDOW} THEN transform(sequence(0, size(_hashes) - {WINDOW}), i -> xxhash64({window})) END"))
     repeats = counted.withColumn(
         "_sorted",
         F.expr("CASE WHEN size(array_distinct(_windows)) < size(_windows) THEN array_sort(transform(_windows, (h, i) -> struct(h, i))) END"),
@@ -80,7 +80,7 @@ def measured(rows: DataFrame) -> DataFrame:
     covered = F.expr(
         f"aggregate(zip_with(_places, slice(_places, 2, greatest(size(_places), 1)), (p, q) -> least({WINDOW}, coalesce(q - p, {WINDOW}))), 0L, (s, x) -> s + x)"
     )
-    return repeats.withColumn("_n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_windows", "_sorted", "_places")
+    return repeats.withColumn("_n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_hashes", "_windows", "_sorted", "_places")
 
 
 def judged(docs: DataFrame, text_col: str = "text", host_col: str = "source", ratio: float = LINE_RATIO) -> DataFrame:
