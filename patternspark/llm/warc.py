@@ -8,7 +8,7 @@ URI, as the shared folder of the session names it.
 Reading: the list of archives is a table; each is streamed member by member, and
 only headers, payload lengths and recomputed payload digests leave the task.
 
-Revisits: headers, never payloads, are gathered by payload digest to find the
+Revisits: headers alone are gathered by payload digest to find the
 original of each group of equal payloads, the record with the largest id; small
 payloads are not resolved.  Counting is pre-aggregated, and the join that marks
 revisits lets Spark split a hot digest.  When archives are read back, revisit
@@ -35,6 +35,7 @@ import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.step import small
 from ..storage import durable, fresh_path
 from .tables import table
 
@@ -91,8 +92,8 @@ def resolve(pages: DataFrame, id_col: str = "page_id", payload_col: str = "html"
     hashed = pages.withColumn("_payload", payload).withColumn("_digest", F.sha1("_payload"))
     heads = pages.select(F.col(id_col).alias("_id"), payload.alias("p")).select("_id", F.sha1("p").alias("_digest"), F.octet_length("p").alias("n"))
     groups = heads.where(F.col("n") >= min_bytes).groupBy("_digest").agg(F.max("_id").alias("_last"), F.count(F.lit(1)).alias("_n"))
-    copied = groups.where("_n > 1").select("_digest", "_last")
-    marked = hashed.join(copied, "_digest", "left")
+    copied = durable(groups.where("_n > 1").select("_digest", "_last"), "copied-digests")
+    marked = hashed.join(small(copied, copied.count()), "_digest", "left")
     original = F.when(F.coalesce(F.col(id_col) != F.col("_last"), F.col("_last").isNotNull()), F.col("_last"))
     return marked.withColumn("_original", original).drop("_last")
 
@@ -117,10 +118,12 @@ def write_archives(resolved: DataFrame, path: str, id_col: str = "page_id", url_
                 records, size = records + 1, size + len(member)
         if out is not None:
             out.close()
+            if system.get_file_info(name).type != pyarrow.fs.FileType.NotFound:
+                system.delete_file(name)  # of an earlier run of this task
             system.move(scratch, name)
             yield pa.RecordBatch.from_pydict({"file": [name], "records": [records], "bytes": [size]})
 
-    rows = resolved.select(F.col(id_col).cast("long"), F.col(url_col), "_payload", "_digest", F.col("_original").cast("long"))
+    rows = resolved.select(F.col(id_col).cast("long"), F.make_valid_utf8(url_col), "_payload", "_digest", F.col("_original").cast("long"))
     listed = rows.mapInArrow(batches, "file string, records long, bytes long").collect()  # one row for each archive
     return resolved.sparkSession.createDataFrame(listed, "file string, records long, bytes long")
 
