@@ -3,10 +3,11 @@
 Equal texts form a group that stays together.  Groups are taken from the largest
 to the smallest and each goes to the least-loaded shard, which a heap yields.
 The schedule depends on group sizes alone, so the driver does not see groups: it
-sees one row for each *distinct size* with the number of groups of that size.
-With B bytes in all there are at most sqrt(2B) distinct sizes, a proven bound of
-about 14 million numbers for 100 TB.  A size class is scheduled in one step that
-gives exactly what taking its groups one at a time from the heap would give.
+streams one row for each *distinct size* with the number of groups of that size and
+keeps the heap alone; what it decides is written in blocks to the shared folder.
+With B bytes in all there are at most sqrt(2B) distinct sizes, 14 million for 100 TB.
+A size class is scheduled in one step that gives exactly what taking its groups one
+at a time from the heap would give.
 
 Defined results: a null text counts as empty (size 1, CRC 0) and shares the group
 of the empty texts; repeated rows are rows of their own with equal group; null
@@ -16,25 +17,28 @@ ids are kept; an empty table gives an empty result; other columns are ignored.
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterable, Iterator
+from itertools import batched
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import durable
+from ..storage import durable, fresh_path
 from .tables import gapless_rank, partition_count, table, text_of
 
 SHARDS = 16
+#: Spans of the schedule that the driver holds at once.
+BLOCK = 200_000
 
 
-def schedule(classes: list[tuple[int, int]], shards: int) -> list[tuple[int, int, int, int]]:
+def schedule(classes: Iterable[tuple[int, int]], shards: int) -> Iterator[tuple[int, int, int, int]]:
     """Longest-processing-time schedule of size classes.
 
     ``classes`` holds (size, number of groups) with the sizes in descending
-    order.  Returns (size, shard, first, past): the groups of that size numbered
+    order.  Yields (size, shard, first, past): the groups of that size numbered
     from ``first`` to ``past`` - 1 go to ``shard``.
     """
     heap = [(0, s) for s in range(shards)]
-    plan = []
     for size, count in classes:
         loads = sorted(heap)
         taken = dict.fromkeys(range(shards), 0)
@@ -57,18 +61,20 @@ def schedule(classes: list[tuple[int, int]], shards: int) -> list[tuple[int, int
         first = 0
         for s in range(shards):
             if taken[s]:
-                plan.append((size, s, first, first + taken[s]))
+                yield size, s, first, first + taken[s]
                 first += taken[s]
-    return plan
 
 
 def shard_groups(groups: DataFrame, shards: int = SHARDS, key: str = "key", size: str = "bytes") -> DataFrame:
     """``groups`` (one row a key) with a column ``shard`` by longest-processing-time."""
     spark = groups.sparkSession
     histogram = groups.groupBy(size).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc(size))
-    plan = schedule([(int(r[0]), int(r[1])) for r in histogram.toLocalIterator()], shards)
-    spans = spark.createDataFrame(plan or [(0, 0, 0, 0)], f"{size} long, shard int, first long, past long")
+    path, spans = fresh_path(spark, "shard-spans"), f"{size} long, shard int, first long, past long"
+    plan = schedule(((int(r[0]), int(r[1])) for r in histogram.toLocalIterator()), shards)
+    for block in batched(plan, BLOCK) if not groups.isEmpty() else [()]:
+        spark.createDataFrame(list(block), spans).coalesce(1).write.mode("append").parquet(path)
     # The number of spans is bounded like the histogram; Spark decides how to join them.
+    spans = spark.read.schema(spans).parquet(path)
     numbered = gapless_rank(groups, size, [key], "_rank", partition_count(spark))
     within = spans.groupBy(size).agg(F.collect_list(F.struct("past", "shard")).alias("spans"))
     pick = F.expr("filter(spans, s -> s.past > _rank)")
