@@ -1,10 +1,11 @@
 """Toxicity by cumulative-link ordinal regression on sparse text features.
 
 Features are the distinct words of a text (A-Z lower-cased, ASCII marks removed)
-and their first 4, 5 and 6 characters.  The labels say only whether a document is
+and their first 4 to 8 characters.  The labels say only whether a document is
 toxic, so severity grades are set up from them: among the toxic training texts
 the words found almost only in toxic texts are counted, and the counts are cut at
-their terciles into grades 1 (mild) to 3 (severe); clean texts have grade 0.
+their terciles into grades 1 (mild) to 3 (severe); clean texts have grade 0.  These
+grades rank texts by how many telling words they hold; that is all they mean.
 
 The model is proportional odds: P(grade <= k) = logistic(t_k - w.x) with one
 weight vector shared by all thresholds t_1 < t_2 < t_3.  It outputs the expected
@@ -32,14 +33,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import durable
+from .shingles import Bounded
 from .tables import table
 
 MAX_ROWS, MAX_FEATURES, MIN_DOCS = 20_000, 4096, 4
 #: Standard deviations that a feature's toxic share must lie from the mean.
 MIN_STRENGTH = 4.5
+#: How much more a toxic training text weighs than a clean one: a text with a single
+#: telling word must count against many that have several.
+TOXIC_WEIGHT = 2.0
 GRADES = 3
-PREFIXES = (4, 5, 6)
-CACHE = 400_000
+L2 = 1e-4
+PREFIXES = (4, 5, 6, 7, 8)
 _MARKS = bytes(c for c in range(128) if not chr(c).isalnum())
 _TO_BLANK = bytes.maketrans(_MARKS, b" " * len(_MARKS))
 
@@ -69,31 +74,26 @@ class Scorer:
     """Linear score of a text; what each word contributes is cached."""
 
     def __init__(self, model: OrdinalModel):
-        self.model, self.cache = model, {}
-
-    def _known(self, word: bytes) -> tuple[str, ...]:
-        if len(self.cache) > CACHE:
-            self.cache.clear()
-        found = self.cache[word] = tuple(f for f in features_of(word) if f in self.model.weights)
-        return found
+        self.model, places = model, {f: i for i, f in enumerate(model.weights)}
+        self.weights = list(model.weights.values())
+        #: Places of the features of a word that the model knows.
+        self.cache = Bounded(lambda word: tuple(places[f] for f in features_of(word) if f in places))
 
     def score(self, raw: bytes | None) -> float:
-        cache, hit = self.cache, set()
-        for word in words(raw):
-            found = cache.get(word)
-            if found is None:
-                found = self._known(word)
+        known, hit = self.cache.__getitem__, set()
+        for found in map(known, words(raw)):
             if found:
                 hit.update(found)
-        return math.fsum(self.model.weights[f] for f in hit)
+        return math.fsum(self.weights[i] for i in hit)
 
 
-def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, n_features: int, n_grades: int = GRADES, l2: float = 1e-3, rounds: int = 400, rate: float = 0.1) -> tuple[np.ndarray, np.ndarray]:
-    """Weights and thresholds of the proportional-odds model by full-batch Adam."""
+def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, n_features: int, n_grades: int = GRADES, l2: float = L2, rounds: int = 400, rate: float = 0.1, mass_of: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and thresholds of the proportional-odds model by full-batch Adam; ``mass_of`` weighs the rows."""
     n = len(rows)
+    mass_of = np.full(n, 1 / n) if mass_of is None else mass_of / mass_of.sum()
     lengths = np.array([len(r) for r in rows])
     row, col = np.repeat(np.arange(n), lengths), np.concatenate([*rows, np.zeros(0, np.int64)]).astype(np.int64)
-    p = np.concatenate([np.zeros(n_features), np.linspace(1, 2, 1), np.zeros(n_grades - 1)])
+    p = np.concatenate([np.zeros(n_features), np.ones(1), np.zeros(n_grades - 1)])
     first, second = np.zeros_like(p), np.zeros_like(p)
     sigmoid = lambda x: 1 / (1 + np.exp(-np.clip(x, -60, 60)))
     for step in range(1, rounds + 1):
@@ -102,13 +102,12 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, n_features: int, n_g
         edges = np.concatenate([[-np.inf], cuts, [np.inf]])
         upper, lower = edges[grades + 1] - eta, edges[grades] - eta
         cu, cl = np.where(np.isinf(upper), 1.0, sigmoid(upper)), np.where(np.isinf(lower), 0.0, sigmoid(lower))
-        mass, du, dl = np.maximum(cu - cl, 1e-12), cu * (1 - cu), cl * (1 - cl)
-        g_eta = (du - dl) / mass / n
-        g_cut = np.zeros(n_grades)
-        for k in range(n_grades):
-            g_cut[k] = (-(du / mass)[grades == k].sum() + (dl / mass)[grades == k + 1].sum()) / n
+        chance, du, dl = np.maximum(cu - cl, 1e-12), cu * (1 - cu), cl * (1 - cl)
+        du, dl = du / chance * mass_of, dl / chance * mass_of
+        g_eta = du - dl
+        g_cut = np.array([dl[grades == k + 1].sum() - du[grades == k].sum() for k in range(n_grades)])
         tail = g_cut[::-1].cumsum()[::-1]
-        g = np.concatenate([np.bincount(col, g_eta[row], n_features) + l2 * w / 10, tail[:1], tail[1:] * np.exp(p[n_features + 1 :])])
+        g = np.concatenate([np.bincount(col, g_eta[row], n_features) + l2 * w, tail[:1], tail[1:] * np.exp(p[n_features + 1 :])])
         first, second = 0.9 * first + 0.1 * g, 0.999 * second + 0.001 * g * g
         p = p - rate * (first / (1 - 0.9**step)) / (np.sqrt(second / (1 - 0.999**step)) + 1e-9)
     return p[:n_features], np.concatenate([p[n_features : n_features + 1], np.exp(p[n_features + 1 :])]).cumsum()
@@ -151,7 +150,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     labelled, hits = np.array([r[0] for r in data]) > 0, np.array([r[2] for r in data])
     cuts = np.quantile(hits[labelled], [k / GRADES for k in range(1, GRADES)])
     grades = np.where(labelled, 1 + (hits[:, None] > cuts).sum(axis=1), 0)
-    weights, thresholds = fit_ordinal([np.array(r[1], np.int64) for r in data], grades, len(index))
+    weights, thresholds = fit_ordinal([np.array(r[1], np.int64) for r in data], grades, len(index), mass_of=np.where(labelled, TOXIC_WEIGHT, 1.0))
     return OrdinalModel({f: float(weights[i]) for f, i in index.items() if abs(weights[i]) > 1e-9}, [float(x) for x in thresholds])
 
 
@@ -178,8 +177,8 @@ def drop_toxic(docs: DataFrame, model: OrdinalModel, text_col: str = "text") ->
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)
         for part in parts:
-            texts = part.column(part.schema.get_field_index(text_col))
-            clean = [model.at_least(scorer.score(t.encode() if (t := x.as_py()) is not None else None))[0] < 0.5 for x in texts]
+            texts = part.column(part.schema.get_field_index(text_col)).cast(pa.binary())
+            clean = [model.at_least(scorer.score(x.as_py()))[0] < 0.5 for x in texts]
             yield part.filter(pa.array(clean, pa.bool_()))
 
     return docs.mapInArrow(batches, docs.schema)
