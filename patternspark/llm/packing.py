@@ -8,7 +8,9 @@ pieces first: at most ``OPEN_BINS`` bins are open; a bitset has a bit for every
 free space that some open bin has, so the tightest fitting bin is the lowest set
 bit at or above the piece's length; when a bin must be opened beyond the bound,
 the fullest open bin closes first.  A group leaves a handful of loose bins, a
-constant share of its thousands, whatever the size of the corpus.
+constant share of its thousands, whatever the size of the corpus.  ``arrival`` packs
+in the order of the table instead: fewer open bins do, and about 1 % more sequences
+are made.
 
 Only (position, length) pairs are shuffled; texts and ids stay where they are.
 
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 
 from ..storage import durable
 from .byte_bpe import VOCABULARY, encoder_of
-from .tables import table
+from .tables import table, valid_text_of
 
 CAPACITY, END_ID = 1024, 2
 OPEN_BINS, GROUP = 32_768, 65_536
@@ -81,7 +83,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
         for part in parts:
             where, out = [], [[] for _ in names[1:]]
             for row, text in enumerate(part.column(1)):
-                ids = encoder.encode(text.as_py() or "") + end
+                ids = encoder.encode(text.as_py()) + end
                 n = len(ids) // 4
                 first = (n - 1) % capacity + 1
                 for piece, stop in enumerate(range(first, n + 1, capacity)):
@@ -94,11 +96,15 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
             yield pa.RecordBatch.from_arrays([taken, *(pa.array(c, t) for c, t in zip(out, types[1:], strict=True))], names)
 
     schema = f"id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(batches, schema).withColumnRenamed("id", id_col)
+    return docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text")).mapInArrow(batches, schema).withColumnRenamed("id", id_col)
 
 
-def pack(cut: DataFrame, capacity: int = CAPACITY, open_bins: int = OPEN_BINS, group: int = GROUP) -> DataFrame:
-    """Pieces (a durable table with ``length``) with ``sequence_id`` and ``offset``."""
+def pack(cut: DataFrame, capacity: int = CAPACITY, open_bins: int = OPEN_BINS, group: int = GROUP, arrival: bool = False) -> DataFrame:
+    """Pieces (a durable table with ``length``) with ``sequence_id`` and ``offset``.
+
+    A group's pieces reach the packer the longest first, or with ``arrival`` in the
+    order of the table, for which few open bins do.
+    """
     spark = cut.sparkSession
     numbered = durable(cut.withColumn("_at", F.monotonically_increasing_id()), "numbered-pieces")
     full = numbered.where(F.col("length") == capacity).select("*", (-1 - F.col("_at")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
@@ -119,7 +125,7 @@ def pack(cut: DataFrame, capacity: int = CAPACITY, open_bins: int = OPEN_BINS, g
     dealt = (
         rest.withColumn("_group", F.pmod(F.xxhash64("_at"), F.lit(groups)))
         .repartition(min(groups, 20_000), "_group")
-        .sortWithinPartitions("_group", F.desc("length"), "_at")
+        .sortWithinPartitions("_group", *([] if arrival else [F.desc("length")]), "_at")
     )
     places = dealt.select("_at", "length", "_group").mapInPandas(packed, "_at long, sequence_id long, offset long")
     return full.unionByName(numbered.join(places, "_at")).drop("_at")
