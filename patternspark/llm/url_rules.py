@@ -162,5 +162,26 @@ def op3_mined_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(pages, mine(labelled_urls(pages, table(spark, sf_dir, "labels"))))
 
 
-QUERIES = {"op3_mined_url_rules": op3_mined_url_rules}
-ORACLES: dict[str, str] = {}
+def url_explicit_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of the judgement that SQL can say: host, path and the explicit rule with its verdict."""
+    url = F.col("url")
+    parts = table(spark, sf_dir, "pages").select("page_id", host_of(url).alias("host"), path_of(url).alias("path"))
+    name, verdict = explicit(F.col("host"), F.col("path"))
+    return parts.select("page_id", "host", "path", name.alias("rule"), verdict.alias("explicit_verdict"))
+
+
+def _explicit_sql(column: int) -> str:
+    longest_first = sorted(RULES, key=lambda r: -len(r[0] + r[1]))
+    value = lambda r: r[0] + r[1] if column == 0 else r[2]
+    cases = [f"WHEN (host = '{r[0]}' OR ends_with(host, '.{r[0]}')) AND starts_with(path, '{r[1]}') THEN '{value(r)}'" for r in longest_first]
+    return f"CASE {' '.join(cases)} END"
+
+
+EXPLICIT_SQL = f"""
+WITH p AS (SELECT page_id, coalesce(translate(regexp_extract(url, '://([^/?#]*)([^?#]*)', 1), '{_UPPER}', '{_LOWER}'), '') AS host,
+           coalesce(regexp_extract(url, '://([^/?#]*)([^?#]*)', 2), '') AS path FROM pages)
+SELECT *, {_explicit_sql(0)} AS rule, {_explicit_sql(1)} AS explicit_verdict FROM p
+"""
+
+QUERIES = {"op3_mined_url_rules": op3_mined_url_rules, "url_explicit_rules": url_explicit_rules}
+ORACLES: dict[str, str] = {"url_explicit_rules": EXPLICIT_SQL}
