@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import io
+import itertools
 import math
 import random
 import zlib
@@ -17,7 +18,7 @@ import xxhash
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from patternspark.llm import bottomk, line_dedup, packing, piece_encoding, quality, sharding, simhash, toxicity, url_rules, warc
+from patternspark.llm import bottomk, line_dedup, packing, piece_encoding, quality, registry, sharding, simhash, toxicity, url_rules, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon phi chi psi omega".split()
@@ -175,11 +176,52 @@ def test_line_dedup(spark):
     rows = [(i, f"Menu | Home\nbody {i} {prose(i, 8)}\n  menu | home \t\n\nFooter", "en", "a", 0) for i in range(40)]
     rows += [(100 + i, f"Menu | Home\nother {i}", "en", "b", 0) for i in range(3)]
     rows += [(200, None, "en", "a", None), (201, "", None, None, 0), (202, "Footer", "en", "a", 6), (203, "L" * 500, "en", "a", 500)] + [(300 + i, "copied line\nsecond copy", "en", "a", 0) for i in range(20)]
-    cut = {r.doc_id: (r.text, r["_dropped"]) for r in line_dedup.drop_site_lines(spark.createDataFrame(rows, DOCS)).collect()}
+    docs = spark.createDataFrame(rows, DOCS)
+    cut = {r.doc_id: (r.text, r["_dropped"]) for r in line_dedup.drop_site_lines(docs, distinct_texts=True).collect()}
     assert len(cut) == len(rows)
     assert cut[3] == (f"body 3 {prose(3, 8)}\n", 3)
-    assert cut[100] == ("Menu | Home\nother 0", 0) and cut[200] == (None, 0) and cut[201] == ("", 0)
-    assert cut[202] == ("", 1) and cut[300][1] == 0 and cut[203][1] == 0
+    assert cut[100] == ("other 0", 1) and cut[200] == (None, 0) and cut[201] == ("", 0)
+    assert cut[202] == ("", 1) and cut[300] == ("copied line\nsecond copy", 0) and cut[203][1] == 0
+    pages = {r.doc_id: (r.text, r["_dropped"]) for r in line_dedup.drop_site_lines(docs).collect()}
+    assert pages.pop(300) == ("", 2) and all(pages[i] == cut[i] for i in pages if i < 300)
+
+
+def slow_frequent(pages: list[list[str]], ratio: float = 0.05) -> set[str]:
+    """Lines of a host's pages whose share is above the ratio at 99 %."""
+    n, met = len(pages), Counter(x for p in pages for x in set(p))
+    return {x for x, k in met.items() if k > 1 and k > n * ratio and (k - n * ratio) ** 2 > 5.41 * ratio * (1 - ratio) * n}
+
+
+@pytest.mark.parametrize("n", [1, 2, 3, 5, 9, 10, 50, 200])
+def test_frequent_lines_at_every_size(spark, n):
+    """The rule fires on hosts of any size and never on the lines of a single page."""
+    pages = [["menu", f"own {i}", *[f"one in {k}" for k in (2, 7, 12, 19, 25) if i % k == 0]] for i in range(n)]
+    docs = spark.createDataFrame([(i, "\n".join(p), "en", "h", 0) for i, p in enumerate(pages)], DOCS)
+    bad = slow_frequent(pages)
+    assert ("menu" in bad) == (n > 1)
+    for r in line_dedup.drop_site_lines(docs).collect():
+        assert r.text == "\n".join(x for x in pages[r.doc_id] if x not in bad)
+
+
+def test_lines_with_clashing_columns_and_empty_tables(spark):
+    names = ["_site_host", "_site_lines", "_site_kept", "_dropped", "_n_words", "_text", "_doc", "_host", "_frequent", "_kept", "_barrier", "_words"]
+    docs = table(spark, [f"menu\nbody {i} " + prose(i, 40) for i in range(9)]).withColumns({c: F.lit(c) for c in names})
+    cut = line_dedup.drop_site_lines(docs)
+    assert cut.columns == [c for c in docs.columns if c != "_dropped"] + ["_dropped"]
+    for r in cut.collect():
+        assert r["_dropped"] == 1 and not r.text.startswith("menu") and r["_site_host"] == "_site_host" and r["_kept"] == "_kept"
+    kept = quality.keep_quality(docs)
+    assert kept.columns == docs.columns and kept.count() == 9 and {r["_text"] for r in kept.collect()} == {"_text"}
+    for rows in (line_dedup.drop_site_lines(docs.limit(0)), quality.keep_quality(docs.limit(0)), quality.judged(docs.limit(0))):
+        assert rows.count() == 0
+
+
+def test_registered_line_rules_act_on_the_given_tables(spark):
+    """At 1,000 documents the registered queries drop lines, and the line rule takes words away."""
+    dropped = registry.QUERIES["op2_site_line_dedup"](spark, "/root/testdata/sf0.01").agg(F.sum("n_dropped")).first()[0]
+    rows = registry.QUERIES["op4_quality_rules"](spark, "/root/testdata/sf0.01")
+    cut = rows.where("kept_words < n_words")
+    assert dropped > 0 and cut.count() > 0
 
 
 def slow_repeats(words: list[str]) -> int:
@@ -191,7 +233,7 @@ def slow_repeats(words: list[str]) -> int:
 
 def test_quality_counts(spark):
     texts = [*EDGES, prose(4, 60) + " " + prose(4, 20) + "\nx\nx\n \nx", "a b c d e f g h " * 2, "# * $ % & | < > é#\n\x0b\x0cq", "w " * 25]
-    got = {r.doc_id: r for r in quality.measured(table(spark, texts)).collect()}
+    got = {r["_doc"].doc_id: r for r in quality.judged(table(spark, texts)).collect()}
     for i, text in enumerate(texts):
         t = text or ""
         words = [w for w in t.replace("\x0b", " ").replace("\x0c", " ").replace("\t", " ").replace("\n", " ").replace("\r", " ").split(" ") if w]
@@ -205,7 +247,7 @@ def test_quality_verdicts(spark):
     rows = [(i, "\n".join(shared) + f"\nown {i} words", "en", "a", 0) for i in range(30)]
     rows += [(100 + i, prose(i, 40), "en", "a", 0) for i in range(30)] + [(200 + i, prose(999, 40), "en", "a", 0) for i in range(20)] + [(300, None, None, None, None), (301, "few words", "en", "b", 1)]
     docs = spark.createDataFrame(rows, DOCS)
-    kept = {r.doc_id for r in quality.judged(docs).where("_kept").collect()}
+    kept = {r["_doc"].doc_id for r in quality.judged(docs).where("_kept").collect()}
     assert kept == set(range(100, 130)) | set(range(200, 220))
     through = quality.keep_quality(docs.withColumn("host", F.lit("x")))
     assert {r.doc_id for r in through.collect()} == kept and through.columns[-1] == "host"
@@ -255,6 +297,33 @@ def test_mined_rules(spark):
     assert url_rules.mine(labelled.limit(0)) == []
 
 
+def slow_mine(rows: list[tuple[set, bool]], min_pages: int, min_confidence: float) -> dict[tuple, float]:
+    """Every block rule by trying all combinations of tokens, without pruning."""
+    met = defaultdict(lambda: [0, 0])
+    for tokens, blocked in rows:
+        for n in range(1, len(tokens) + 1):
+            for combination in itertools.combinations(sorted(tokens), n):
+                met[combination][0] += 1
+                met[combination][1] += blocked
+    return {c: bad / n for c, (n, bad) in met.items() if bad >= min_pages and bad >= min_confidence * n}
+
+
+def test_mining_finds_every_rule(spark):
+    """Against all combinations: no qualifying rule is missed but those that a shorter, no less sure rule covers."""
+    rng = random.Random(5)
+    urls = []
+    for i in range(300):
+        bad = rng.random() < 0.3
+        words = [w for w in ("win", "cash", "free", "news") if rng.random() < (0.5 if bad else 0.2)]
+        urls.append((f"http://{rng.choice('ab')}.net/{'/'.join(words)}" + ("?ref=x" if rng.random() < (0.6 if bad else 0.1) else ""), bad))
+    u = F.col("url")
+    labelled = spark.createDataFrame(urls, "url string, blocked boolean").select(url_rules.tokens_of(u, url_rules.host_of(u), url_rules.path_of(u)).alias("tokens"), "blocked")
+    every = slow_mine([(set(r.tokens), r.blocked) for r in labelled.collect()], 10, 0.5)
+    want = {c: p for c, p in every.items() if not any(set(d) < set(c) and q >= p for d, q in every.items())}
+    got = dict(url_rules.mine(labelled))
+    assert len(got) > 5 and got.keys() == want.keys() and all(got[c] == pytest.approx(want[c]) for c in want)
+
+
 def test_rules_of_long_urls(spark):
     """Query keys behind many path words are mined, and confidence counts the urls that fire."""
     slug = lambda i: "/".join(f"w{i}x{k}" for k in range(12))
@@ -353,6 +422,16 @@ def model_path() -> str:
     return _tokenizer_assets.path(piece_encoding.MODEL)
 
 
+def best_score(pieces, word):
+    """The largest sum of piece scores over all cuts of a word, by recursion."""
+    if not word:
+        return 0.0
+    cuts = [pieces.score[pieces.id[word[:n]]] + best_score(pieces, word[n:]) for n in range(1, len(word) + 1) if word[:n] in pieces.id]
+    if word[0] not in pieces.id:
+        cuts.append(min(pieces.score.values()) - 10.0 + best_score(pieces, word[1:]))
+    return max(cuts)
+
+
 def ids_of(codec, text):
     return list(memoryview(next(codec.encode_batch([text]))).cast("I"))
 
@@ -385,8 +464,14 @@ def test_unigram_viterbi_is_best(tmp_path):
 def test_prefixes_share_states():
     codec = piece_encoding.PieceCodec()
     words = sorted({"▁inter", "▁international", "▁internal", "▁int", "▁zebra"})
-    shared = dict(piece_encoding.encode_words(words, codec.states))
+    shared = {w: ids for w, ids, *_ in piece_encoding.encode_words(words, codec.states)}
     assert all(shared[w] == next(piece_encoding.encode_words([w], codec.states))[1] for w in words)
+    viterbi = piece_encoding.ViterbiStates(codec.pieces)
+    for states in (codec.states, viterbi):
+        for word, ids, count, score in piece_encoding.encode_words([*words, "▁漢字", "▁xX\U0001f642yé"], states):
+            assert score == pytest.approx(best_score(codec.pieces, word))
+            if states is viterbi:
+                assert count == len(ids)
 
 
 def test_documents_round_trip(spark, edges):
@@ -403,7 +488,7 @@ def test_toxicity_on_held_out_rows(spark, sf):
     assert model.thresholds == sorted(model.thresholds)
     held = toxicity.score(docs, model).join(labels.where(F.xxhash64("doc_id") % 2 != 0).withColumnRenamed("toxic", "truth"), "doc_id").collect()
     hit = Counter((r.truth, r.toxic) for r in held)
-    assert hit[1, True] / (hit[1, True] + hit[1, False]) > 0.8 and hit[0, False] / (hit[0, False] + hit[0, True]) > 0.99
+    assert hit[1, True] / (hit[1, True] + hit[1, False]) > 0.9 and hit[0, False] / (hit[0, False] + hit[0, True]) > 0.99
     assert all(0 <= r.expected_severity <= 3 for r in held)
 
 
@@ -532,3 +617,19 @@ def test_schedule_equals_one_at_a_time():
             got[shard] += size * (past - first)
             seen[size] += past - first
         assert sorted(loads) == sorted([*got.values(), *[0] * (16 - len(got))]) and seen == dict(classes)
+
+
+def test_long_runs_of_blanks_equal_the_library():
+    library, codec = sentencepiece.SentencePieceProcessor(model_file=model_path()), piece_encoding.PieceCodec()
+    for text in (" " * 40_000, "a" + " " * 33_333 + "b", "x" * 20_000):
+        assert ids_of(codec, text) == library.encode(text)
+
+
+def test_bytes_that_are_not_text(spark):
+    """A string column may hold any bytes; what is not UTF-8 reads as U+FFFD, and no operator fails."""
+    docs = spark.sql("SELECT id AS doc_id, cast(x AS string) AS text, 's' AS source, cast(0 AS long) AS n_chars FROM VALUES (1L, X'ff616263'), (2L, X'61c3'), (3L, X'') AS t(id, x)")
+    assert bottomk.next_pairs(docs).count() == 3 and bottomk.fingerprint_documents(docs).count() == 3
+    assert packing.pack_documents(docs).count() == 3 and piece_encoding.encode_documents(docs).count() == 3
+    model = toxicity.OrdinalModel({"abc": 9.0}, [1.0, 2.0, 3.0])
+    assert toxicity.score(docs, model).count() == 3 and toxicity.drop_toxic(docs, model).count() == 3
+    assert simhash.near_duplicate_classes(docs, near_copies=True).count() == 3
