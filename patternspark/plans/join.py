@@ -11,13 +11,14 @@ from __future__ import annotations
 import time
 from functools import reduce as fold
 
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import POSITIONS, Bgp, Graph, is_var, motif
 from ..storage import discard, held
 from . import step
-from .reduce import SIDE, Choice, ReduceState
+from .reduce import LOCAL_ROWS, SIDE, Choice, ReduceState
 from .stats import WIDE
 
 
@@ -37,6 +38,25 @@ def list_sums(g: Graph, rows: DataFrame, variables: list[str]) -> dict[str, dict
     return {r["var"]: {k: int(r[k]) for k in ("sum_out", "sum_in", "sum_pred")} for r in sums.collect()}
 
 
+def held_locally(state: ReduceState, rows: DataFrame) -> tuple[DataFrame, int, dict[str, dict[str, int]] | None]:
+    """The few matches of a first pattern as a local table, their number and the degree sums of their lists.
+
+    The degrees are those of the local binding sets; without one of them the sums are
+    left out, and the sets' own count.
+    """
+    table, sums = rows.toArrow(), {}
+    for v in rows.columns:
+        own = state.bindings[v].local if v in state.bindings else None
+        if own is None:
+            sums = None
+            break
+        at = pc.index_in(table[v], value_set=own["id"])
+        total = lambda d, at=at, own=own: int(pc.sum(own[d].take(at)).as_py() or 0)
+        sums[v] = {"sum_out": total("d_out"), "sum_in": total("d_in"), "sum_pred": total("d_lab")}
+    df = state.g.spark.createDataFrame(table) if table.num_rows else rows.limit(0)
+    return df, table.num_rows, sums
+
+
 def label_shapes(g: Graph) -> dict[int, tuple[int, int, int]]:
     """Edges, distinct subjects and distinct objects of every label, approximately."""
     if not hasattr(g, "_shapes"):
@@ -115,7 +135,9 @@ def run_component(state: ReduceState, patterns: list[int], mode: str = "adaptive
         rows = step.apply(state.g, tp, rows, choice.pos, state.allowed(fresh) if restrict else None, count)
         remaining = [i for i in remaining if i != choice.pattern]
         sums = None
-        if traced or (mode == "adaptive" and len(remaining) > 1):
+        if before is None and not traced and mode == "adaptive" and len(remaining) > 1 and choice.cost <= LOCAL_ROWS and restrict:
+            rows, count, sums = held_locally(state, rows)
+        elif traced or (mode == "adaptive" and len(remaining) > 1):
             rows, (count,) = held(rows, F.count(F.lit(1)))
             if before is not None:
                 discard(before)

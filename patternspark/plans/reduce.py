@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import random
 import time
+from concurrent.futures import Future, ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 import pyarrow as pa
@@ -55,6 +56,8 @@ class ReduceState:
     typed: DataFrame | None = None
     empty: bool = False
     _typed_sums: dict = field(default_factory=dict)
+    #: Matches, with degrees, of small patterns over one variable, fetched side by side.
+    _ahead: dict[int, Future] = field(default_factory=dict)
 
     def allowed(self, variables) -> dict[str, tuple[DataFrame, int]]:
         return {v: (self.bindings[v].df, self.bindings[v].n) for v in variables if v in self.bindings}
@@ -100,9 +103,25 @@ def start(g: Graph, bgp: Bgp, seeds: dict[str, DataFrame] | None = None, typed:
     for v, ids in (seeds or {}).items():
         state.bindings[v] = bind(g, with_degrees(g, ids.select("id").distinct(), as_label(bgp, v)), 0)
         state.empty = state.empty or not state.bindings[v].n
+    fetch_ahead(state)
     return state
 
 
+def fetch_ahead(state: ReduceState) -> None:
+    """Fetch the matches of small patterns over one variable: they do not depend on each other or on any set."""
+    small = {}
+    for i in state.remaining:
+        tp = state.bgp[i]
+        known = {pos: state.sizes[pos, tp.at(pos)] for pos in POSITIONS if not is_var(tp.at(pos))}
+        if len(tp.variables) == 1 and known and min(known.values()) <= LOCAL_ROWS:
+            small[i] = step.matches(state.g, tp, step.pick_side(tp, known))
+    if len(small) > 1:
+        with_all = {i: _wide(state, found, ()) for i, found in small.items()}
+        pool = ThreadPoolExecutor(len(small))
+        state._ahead = {i: pool.submit(wide.toArrow) for i, wide in with_all.items()}
+        pool.shutdown(wait=False)
+
+
 def _typed_sum(state: ReduceState, v: str, pos: str, label: int) -> int:
     """Edges of ``label`` at the bindings of ``v``."""
     key = (v, pos, label, id(state.bindings[v].df))
@@ -144,13 +163,18 @@ def reduce_step(state: ReduceState, choice: Choice) -> None:
     """Walk one pattern from the chosen element and update the binding sets of its variables."""
     began = time.perf_counter()
     tp = state.bgp[choice.pattern]
-    found = step.matches(state.g, tp, choice.pos, state.allowed(tp.variables))
-    if choice.cost <= LOCAL_ROWS:
-        rows = _bind_locally(state, found)
+    ahead = state._ahead.pop(choice.pattern, None)
+    if ahead is not None and all(state.bindings[v].local is not None for v in tp.variables if v in state.bindings):
+        rows = _apply_locally(state, tp.variables, ahead.result())
+    elif choice.cost > LOCAL_ROWS and (kept := _bind_by_ends(state, tp)) is not None:
+        rows = kept
+    elif choice.cost <= LOCAL_ROWS:
+        found = step.matches(state.g, tp, choice.pos, state.allowed(tp.variables))
+        rows = _apply_locally(state, tp.variables, _wide(state, found, _local(state, tp.variables)).toArrow())
     elif len(tp.variables) > 1:
-        rows = _bind_together(state, found, tp.variables)
+        rows = _bind_together(state, step.matches(state.g, tp, choice.pos, state.allowed(tp.variables)), tp.variables)
     else:
-        v = tp.variables[0]
+        v, found = tp.variables[0], step.matches(state.g, tp, choice.pos, state.allowed(tp.variables))
         state.bindings[v] = intersect(state, v, found.select(F.col(v).alias("id")).distinct(), choice.cost)
         rows = state.bindings[v].n
     state.remaining.discard(choice.pattern)
@@ -182,14 +206,47 @@ def _bind_together(state: ReduceState, found: DataFrame, variables: tuple[str, .
     return int(seen.get["rows"])
 
 
-def _bind_locally(state: ReduceState, found: DataFrame) -> int:
-    """Binding sets of a pattern's few matches in one job; returns the number of matches.
+def _bind_by_ends(state: ReduceState, tp) -> int | None:
+    """Binding sets of a pattern whose sets cut no edge, without walking the edges; None if that is not so.
 
-    Variables that are local already keep the degrees they have; only new ones are
-    joined with the degree table.
+    If every subject and every object of the label is allowed, all its edges match,
+    and the new sets are the old ones cut to the label's ends.  The ends are taken
+    from the degrees per label, where those are written and few.
     """
-    wide, degrees = found, ("d_out", "d_in", "d_lab")
-    known = {v: state.bindings[v].local for v in found.columns if v in state.bindings and state.bindings[v].local is not None}
+    if is_var(tp.p) or len(tp.variables) < 2 or any(state.bindings.get(v) is None or state.bindings[v].local is None for v in tp.variables):
+        return None
+    ends = label_ends(state.g, tp.p)
+    if ends is None:
+        return None
+    sides = {tp.s: ends.filter(pc.equal(ends["side"], "out"))["v"], tp.o: ends.filter(pc.equal(ends["side"], "in"))["v"]}
+    if not all(pc.all(pc.is_in(ids, value_set=state.bindings[v].local["id"])).as_py() for v, ids in sides.items() if len(ids)):
+        return None
+    for v, ids in sides.items():
+        _keep_local(state, v, state.bindings[v].local.filter(pc.is_in(state.bindings[v].local["id"], value_set=ids)))
+    return int(pc.sum(ends.filter(pc.equal(ends["side"], "out"))["n"]).as_py() or 0)
+
+
+def label_ends(g: Graph, label: int) -> pa.Table | None:
+    """``v``, ``side``, ``n`` of a label's ends if they are few and the degrees per label are already written."""
+    if "typed_degrees" not in vars(g):
+        return None
+    known = vars(g).setdefault("_ends", {})
+    if label not in known:
+        found = g.typed_degrees.where(F.col("p") == label).select("v", "side", "n").limit(LOCAL_ROWS + 1).toArrow()
+        known[label] = found if found.num_rows <= LOCAL_ROWS else None
+    return known[label]
+
+
+DEGREES = ("d_out", "d_in", "d_lab")
+
+
+def _local(state: ReduceState, variables) -> list[str]:
+    return [v for v in variables if v in state.bindings and state.bindings[v].local is not None]
+
+
+def _wide(state: ReduceState, found: DataFrame, known) -> DataFrame:
+    """Matches with the degrees of each variable but the ``known`` ones."""
+    wide = found
     for v in found.columns:
         if v in known:
             continue
@@ -198,21 +255,34 @@ def _bind_locally(state: ReduceState, found: DataFrame) -> int:
             wide = wide.join(state.g.labels.select(F.col("p").alias(v), F.col("n").alias(f"{v}.d_lab")), v, "left")
         else:
             wide = wide.withColumn(f"{v}.d_lab", F.lit(0).cast("long"))
-    table = wide.toArrow()
-    for v in found.columns:
-        if v in known:
-            own = known[v].filter(pc.is_in(known[v]["id"], value_set=pc.unique(table[v])))
+    return wide
+
+
+def _apply_locally(state: ReduceState, variables, table: pa.Table) -> int:
+    """Binding sets of a pattern's few matches; returns their number.
+
+    Variables that are local already keep the degrees they have; new ones take those
+    that came with the matches.
+    """
+    for v in variables:
+        old = state.bindings.get(v)
+        if old is not None and old.local is not None:
+            own = old.local.filter(pc.is_in(old.local["id"], value_set=pc.unique(table[v])))
         else:
-            own = pa.table({"id": table[v], **{d: pc.fill_null(table[f"{v}.{d}"], 0) for d in degrees}})
-            own = own.group_by("id").aggregate([(d, "max") for d in degrees]).rename_columns(["id", *degrees])
-        old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in degrees]
-        df = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
-        state.bindings[v] = Binding(df, own.num_rows, *sums, 1 if old is None else old.occurs + 1, own)
-        if old is not None:
-            discard(old.df)
+            own = pa.table({"id": table[v], **{d: pc.fill_null(table[f"{v}.{d}"], 0) for d in DEGREES}})
+            own = own.group_by("id").aggregate([(d, "max") for d in DEGREES]).rename_columns(["id", *DEGREES])
+        _keep_local(state, v, own)
     return table.num_rows
 
 
+def _keep_local(state: ReduceState, v: str, own: pa.Table) -> None:
+    old, sums = state.bindings.get(v), [int(pc.sum(own[d]).as_py() or 0) for d in DEGREES]
+    df = state.g.spark.createDataFrame(own) if own.num_rows else state.g.spark.createDataFrame([], "id long, d_out long, d_in long, d_lab long")
+    state.bindings[v] = Binding(df, own.num_rows, *sums, 1 if old is None else old.occurs + 1, own)
+    if old is not None:
+        discard(old.df)
+
+
 def intersect(state: ReduceState, v: str, hits: DataFrame, bound: int | None) -> Binding:
     """The binding of ``v`` restricted to ``hits``, or made from them."""
     old = state.bindings.get(v)
@@ -236,19 +306,23 @@ def run(g: Graph, bgp: Bgp, seeds: dict[str, DataFrame] | None = None, typed: bo
     state = start(g, bgp, seeds, typed)
     fixed = list(order) if isinstance(order, list | tuple) else None
     rng = random.Random(seed)
-    while state.remaining and not state.empty:
-        pool = None
-        if fixed is not None:
-            pool = [next(i for i in fixed if i in state.remaining)]
-        elif order == "random":
-            pool = [rng.choice(sorted(state.remaining))]
-        choice = select_next(state, pool)
-        if choice is None:
-            if pool is None:
-                break  # only patterns without a constant or a seen variable are left; they prune nothing
-            state.remaining.discard(pool[0])
-            continue
-        reduce_step(state, choice)
+    try:
+        while state.remaining and not state.empty:
+            pool = None
+            if fixed is not None:
+                pool = [next(i for i in fixed if i in state.remaining)]
+            elif order == "random":
+                pool = [rng.choice(sorted(state.remaining))]
+            choice = select_next(state, pool)
+            if choice is None:
+                if pool is None:
+                    break  # only patterns without a constant or a seen variable are left; they prune nothing
+                state.remaining.discard(pool[0])
+                continue
+            reduce_step(state, choice)
+    finally:
+        for ahead in state._ahead.values():
+            ahead.cancel()
     return state
 
 
