@@ -8,7 +8,9 @@ Edges are restricted by the binding sets of new variables before they are joined
 
 from __future__ import annotations
 
+import math
 import time
+import warnings
 from functools import reduce as fold
 
 import pyarrow.compute as pc
@@ -156,5 +158,9 @@ def run_component(state: ReduceState, patterns: list[int], mode: str = "adaptive
 
 
 def run(state: ReduceState, parts: list[list[int]], mode: str = "adaptive", policy: str = "smallest", restrict: bool = True, traced: bool = False) -> DataFrame:
-    """The answers of all parts; separate parts are combined by a product."""
-    return fold(lambda a, b: a.crossJoin(b), [run_component(state, p, mode, policy, restrict, traced) for p in parts])
+    """The answers of all parts; separate parts are combined by a product, with a warning of its size."""
+    made = [run_component(state, p, mode, policy, restrict, traced) for p in parts]
+    if len(made) > 1:
+        sizes = [max((state.bindings[v].n for i in p for v in state.bgp[i].variables if v in state.bindings), default=state.g.size) for p in parts]
+        warnings.warn(f"{len(parts)} parts without a common variable: their product may have {math.prod(sizes):,} rows or more", stacklevel=2)
+    return fold(lambda a, b: a.crossJoin(b), made)
