@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .batches import map_texts
 from .shingles import shingle_hashes, word_hashes
 from .tables import partition_count, table, valid_text_of
 
@@ -92,7 +93,7 @@ def fingerprint_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str
             yield pa.RecordBatch.from_arrays(columns, ["id", "fingerprint", "n_shingles"])
 
     rows = docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text"))
-    return rows.mapInArrow(batches, f"id {kind}, fingerprint string, n_shingles double").withColumnRenamed("id", id_col)
+    return map_texts(rows, batches, f"id {kind}, fingerprint string, n_shingles double").withColumnRenamed("id", id_col)
 
 
 def merge_by(prints: DataFrame, group: str, k: int = K) -> DataFrame:
@@ -186,8 +187,8 @@ def next_pairs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 done = which if ahead else -1
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True) if out else [[]] * 7, types, strict=True)], names)
 
-    made = ordered.select("range", "ahead", "id", "text").mapInArrow(
-        batches, "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+    made = map_texts(
+        ordered.select("range", "ahead", "id", "text"), batches, "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
     )
     return made.withColumnRenamed("id", id_col)
 

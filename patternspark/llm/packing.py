@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import durable
+from .batches import map_texts
 from .byte_bpe import VOCABULARY, encoder_of
 from .tables import table, valid_text_of
 
@@ -96,7 +97,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, voca
             yield pa.RecordBatch.from_arrays([taken, *(pa.array(c, t) for c, t in zip(out, types[1:], strict=True))], names)
 
     schema = f"id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
-    return docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text")).mapInArrow(batches, schema).withColumnRenamed("id", id_col)
+    return map_texts(docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text")), batches, schema).withColumnRenamed("id", id_col)
 
 
 def pack(cut: DataFrame, capacity: int = CAPACITY, open_bins: int = OPEN_BINS, group: int = GROUP, arrival: bool = False) -> DataFrame:

@@ -42,6 +42,7 @@ import sentencepiece
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .batches import map_texts
 from .shingles import SLOT_BYTES
 from .tables import table, valid_text_of
 
@@ -337,7 +338,7 @@ def encode_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(made, pa.list_(pa.int32()))], ["id", "ids"])
 
     rows = docs.select(F.col(id_col).alias("id"), valid_text_of(text_col).alias("text"))
-    return rows.mapInArrow(batches, f"id {kind}, ids array<int>").withColumnRenamed("id", id_col)
+    return map_texts(rows, batches, f"id {kind}, ids array<int>").withColumnRenamed("id", id_col)
 
 
 def decode_documents(encoded: DataFrame, id_col: str = "doc_id", ids_col: str = "ids", path: str | None = None) -> DataFrame:
@@ -351,7 +352,7 @@ def decode_documents(encoded: DataFrame, id_col: str = "doc_id", ids_col: str =
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(texts, pa.string())], ["id", "text"])
 
     rows = encoded.select(F.col(id_col).alias("id"), F.col(ids_col).alias("ids"))
-    return rows.mapInArrow(batches, f"id {kind}, text string").withColumnRenamed("id", id_col)
+    return map_texts(rows, batches, f"id {kind}, text string").withColumnRenamed("id", id_col)
 
 
 def op7_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -379,7 +380,7 @@ def op7_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([part.column(0), *columns], names)
 
     docs = table(spark, sf_dir, "documents").select("doc_id", valid_text_of("text").alias("text"))
-    return docs.mapInArrow(batches, "doc_id long, n_pieces long, n_byte_pieces long, ids_crc32 long, round_trip boolean, path_pieces long, path_score double")
+    return map_texts(docs, batches, "doc_id long, n_pieces long, n_byte_pieces long, ids_crc32 long, round_trip boolean, path_pieces long, path_score double")
 
 
 QUERIES = {"op7_piece_encoding": op7_piece_encoding}

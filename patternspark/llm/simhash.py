@@ -49,6 +49,7 @@ from pyspark.sql import functions as F
 
 from ..plans.step import small
 from ..storage import discard, durable
+from .batches import map_texts
 from .shingles import shingle_hashes, word_hashes
 from .tables import table
 
@@ -95,7 +96,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(fps.view(np.int64))], ["id", "fp"])
 
     raw = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("raw"))
-    return raw.mapInArrow(batches, f"id {kind}, fp long").withColumnRenamed("id", id_col)
+    return map_texts(raw, batches, f"id {kind}, fp long").withColumnRenamed("id", id_col)
 
 
 def variants(fps: DataFrame) -> DataFrame:
@@ -166,7 +167,7 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataFra
             yield pa.RecordBatch.from_arrays(columns, ["id", "fp", "tid", "n", "bands", "bits"])
 
     raw = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
-    return raw.mapInArrow(batches, f"id {kind}, fp long, tid long, n long, bands array<long>, bits array<long>").withColumnRenamed("id", id_col)
+    return map_texts(raw, batches, f"id {kind}, fp long, tid long, n long, bands array<long>, bits array<long>").withColumnRenamed("id", id_col)
 
 
 def lone_shingles(bodies: DataFrame) -> DataFrame:
@@ -187,7 +188,7 @@ def lone_shingles(bodies: DataFrame) -> DataFrame:
             if held:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tids)), pa.array(np.concatenate(found))], ["tid", "h"])
 
-    seen = bodies.select("tid", "raw").mapInArrow(batches, "tid long, h long")
+    seen = map_texts(bodies.select("tid", "raw"), batches, "tid long, h long")
     once = seen.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("tid").alias("tid")).where("n = 1")
     return once.groupBy("tid").agg(F.count(F.lit(1)).alias("lone"))
 
@@ -221,7 +222,7 @@ def verified(pairs: DataFrame, bodies: DataFrame) -> DataFrame:
                 near.append(100 * both >= NEAR_PERCENT * (len(x) + len(y) - both))
             yield part.select(["a", "b", "fa", "fb"]).filter(pa.array(near, pa.bool_()))
 
-    return wide.select("a", "b", "fa", "fb", "ra", "rb").mapInArrow(batches, "a long, b long, fa long, fb long")
+    return map_texts(wide.select("a", "b", "fa", "fb", "ra", "rb"), batches, "a long, b long, fa long, fb long")
 
 
 def near_copy_links(rows: DataFrame, docs: DataFrame, text_col: str) -> DataFrame:

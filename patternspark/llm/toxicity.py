@@ -33,6 +33,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import durable
+from .batches import map_texts
 from .shingles import Bounded
 from .tables import table
 
@@ -126,7 +127,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             found = [sorted({f for w in words(x.as_py()) for f in features_of(w)}) for x in part.column(1)]
             yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int32()), pa.array(found, pa.list_(pa.string()))], ["toxic", "features"])
 
-    rows = durable(text.mapInArrow(extract, "toxic int, features array<string>"), "toxicity-features")
+    rows = durable(map_texts(text, extract, "toxic int, features array<string>"), "toxicity-features")
     totals = rows.agg(F.count(F.lit(1)).alias("n"), F.sum("toxic").alias("t")).first()
     n, toxic = int(totals["n"]), int(totals["t"] or 0)
     if not toxic or toxic == n:
@@ -167,7 +168,7 @@ def score(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", text_col
             yield pa.RecordBatch.from_arrays(columns, ["id", "expected_severity", "p_toxic", "grade"])
 
     raw = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("raw"))
-    scored = raw.mapInArrow(batches, f"id {kind}, expected_severity double, p_toxic double, grade int")
+    scored = map_texts(raw, batches, f"id {kind}, expected_severity double, p_toxic double, grade int")
     return scored.withColumnRenamed("id", id_col).withColumn("toxic", F.col("p_toxic") >= 0.5)
 
 
@@ -181,7 +182,7 @@ def drop_toxic(docs: DataFrame, model: OrdinalModel, text_col: str = "text") ->
             clean = [model.at_least(scorer.score(x.as_py()))[0] < 0.5 for x in texts]
             yield part.filter(pa.array(clean, pa.bool_()))
 
-    return docs.mapInArrow(batches, docs.schema)
+    return map_texts(docs, batches, docs.schema)
 
 
 def op8_ordinal_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -28,6 +28,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import durable
+from .batches import map_texts
 from .tables import table
 
 #: (host, path, verdict) of the explicit rules. Fixed values of the query's contract.
@@ -131,7 +132,7 @@ def fire(urls: DataFrame, rules: list[tuple[tuple[str, ...], float]]) -> DataFra
             yield pa.RecordBatch.from_arrays([*columns, pa.array(fired, pa.string())], [*kept, "mined_rule"])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in urls.schema.fields if f.name != "tokens")
-    return urls.mapInArrow(batches, schema + ", mined_rule string")
+    return map_texts(urls, batches, schema + ", mined_rule string")
 
 
 def labelled_urls(pages: DataFrame, labels: DataFrame, url_col: str = "url") -> DataFrame:

@@ -37,6 +37,7 @@ from pyspark.sql import functions as F
 
 from ..plans.step import small
 from ..storage import durable, fresh_path
+from .batches import map_texts
 from .tables import table
 
 MIN_BYTES = 1000
@@ -124,7 +125,7 @@ def write_archives(resolved: DataFrame, path: str, id_col: str = "page_id", url_
             yield pa.RecordBatch.from_pydict({"file": [name], "records": [records], "bytes": [size]})
 
     rows = resolved.select(F.col(id_col).cast("long"), F.make_valid_utf8(url_col), "_payload", "_digest", F.col("_original").cast("long"))
-    listed = rows.mapInArrow(batches, "file string, records long, bytes long").collect()  # one row for each archive
+    listed = map_texts(rows, batches, "file string, records long, bytes long").collect()  # one row for each archive
     return resolved.sparkSession.createDataFrame(listed, "file string, records long, bytes long")
 
 
