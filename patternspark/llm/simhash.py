@@ -47,7 +47,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.step import small
+from ..plans.step import merged, small
 from ..storage import discard, durable
 from .batches import map_texts
 from .shingles import shingle_hashes, word_hashes
@@ -111,7 +111,7 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
     """Pairs ``a`` < ``b`` that connect exactly the classes of the distinct ``fp``."""
     keyed = variants(fps).select("key", "fp")
     counts = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    members = keyed.join(counts, "key")
+    members = merged(keyed).join(counts, "key")
     # A pair shares up to 32 variants of a half: it is taken where the wildcard is the differing
     # bit, or bit 0 if the half is equal, and in the second half only if the first did not do.
     taken = """
@@ -204,10 +204,10 @@ def verified(pairs: DataFrame, bodies: DataFrame) -> DataFrame:
     for side in ("a", "b"):
         copies = F.expr(f"cast(ceil(count(*) / {PIECE}) as int)").alias("_copies")
         used = durable(pairs.groupBy(side).agg(copies), "texts-of-pairs")
-        own = bodies.select(F.col("tid").alias(side), F.col("raw").alias("r" + side)).join(used, side)
+        own = merged(bodies.select(F.col("tid").alias(side), F.col("raw").alias("r" + side))).join(used, side)
         own = own.select(side, "r" + side, F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("_slot"))
         slot = F.pmod(F.xxhash64("a", "b"), F.coalesce("_copies", F.lit(1))).cast("int")
-        wide = wide.join(used.where("_copies > 1"), side, "left").withColumn("_slot", slot).drop("_copies").join(own, [side, "_slot"]).drop("_slot")
+        wide = merged(merged(wide).join(used.where("_copies > 1"), side, "left").withColumn("_slot", slot).drop("_copies")).join(own, [side, "_slot"]).drop("_slot")
 
     def batches(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = word_hashes()
@@ -230,28 +230,29 @@ def near_copy_links(rows: DataFrame, docs: DataFrame, text_col: str) -> DataFram
     texts = durable(rows.where(F.size("bands") > 0).dropDuplicates(["tid"]).select("tid", "fp", "n", "bands", "bits"), "sketched-texts")
     keyed = texts.select("tid", F.explode("bands").alias("key"))
     shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("met")).where("met > 1")
-    members = durable(keyed.join(shared, "key"), "band-members")
-    own = durable(members.groupBy("tid").agg(F.sum(F.col("met") - 1).alias("known")).join(texts, "tid"), "candidate-sketches")
+    members = durable(merged(keyed).join(shared, "key"), "band-members")
+    own = durable(merged(members.groupBy("tid").agg(F.sum(F.col("met") - 1).alias("known"))).join(texts, "tid"), "candidate-sketches")
     # The text moves for candidates alone; their ids are broadcast only if their counted rows are few.
     ids, count = own.select("tid"), own.count()
     bodies = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
     bodies = durable(bodies.join(small(ids, count), "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
-    common = own.join(lone_shingles(bodies), "tid", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0)))
+    common = merged(own).join(lone_shingles(bodies), "tid", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0)))
     alive = durable(common.where(f"100 * c >= {NEAR_PERCENT} * n").drop("lone"), "near-candidates")
-    placed = members.select("key", "tid").join(alive, "tid")
+    placed = merged(members.select("key", "tid")).join(alive, "tid")
     head = placed.groupBy("key").agg(F.max_by(F.struct("tid", "fp", "n", "c", "bits"), F.struct("known", "tid")).alias("y"))
-    met = placed.select("key", F.struct("tid", "fp", "n", "c", "bits").alias("x")).join(head, "key")
+    met = placed.select("key", F.struct("tid", "fp", "n", "c", "bits").alias("x"))
+    met = merged(met).join(head, "key")
     stars = met.where("x.tid != y.tid").where(could_be_near()).select(*ends()).distinct()
     near = durable(verified(stars, bodies), "near-copies")
     root = components(near)
-    rooted = durable(placed.join(root.withColumnRenamed("node", "tid"), "tid", "left").withColumn("root", F.coalesce("root", "tid")), "rooted-members")
+    rooted = durable(merged(placed).join(root.withColumnRenamed("node", "tid"), "tid", "left").withColumn("root", F.coalesce("root", "tid")), "rooted-members")
     heads = rooted.groupBy("key").agg(F.max_by("root", F.struct("known", "tid")).alias("head"), F.min("root").alias("low"), F.max("root").alias("high"))
-    mixed = durable(rooted.join(heads.where("low != high").select("key", "head"), "key"), "mixed-bands")
+    mixed = durable(merged(rooted).join(heads.where("low != high").select("key", "head"), "key"), "mixed-bands")
     side = mixed.select("key", "root", "head", F.struct("tid", "fp", "n", "c", "bits", "bands").alias("own"))
     left, right = side.where("root != head").withColumnRenamed("own", "x"), side.withColumnRenamed("own", "y")
     # A pair is taken in the first band that its texts share.
     apart = "l.key = r.key AND l.root != r.root AND (r.root = r.head OR x.tid < y.tid)"
-    met = left.alias("l").join(right.alias("r"), F.expr(f"{apart} AND {could_be_near()} AND array_intersect(x.bands, y.bands)[0] = l.key"))
+    met = merged(left).alias("l").join(right.alias("r"), F.expr(f"{apart} AND {could_be_near()} AND array_intersect(x.bands, y.bands)[0] = l.key"))
     rest = met.select(*ends())
     return near.union(verified(rest, bodies)).select(F.col("fa").alias("a"), F.col("fb").alias("b")).where("a != b")
 
@@ -282,9 +283,9 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for _ in range(max_rounds):
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        large = merged(both).join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         lowest = large.groupBy("a").agg(F.min("b").alias("m"))
-        down = large.join(lowest, "a").where("b > m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        down = merged(large).join(lowest, "a").where("b > m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         then = durable(down.union(lowest.select("a", F.col("m").alias("b"))).distinct(), "edges")
         discard(now)
         now, before, mark = then, mark, _mark(then)
@@ -306,7 +307,7 @@ def near_duplicate_classes(docs: DataFrame, id_col: str = "doc_id", text_col: st
     """
     rows, rooted = _rooted(docs, id_col, text_col, words, bucket, near_copies)
     smallest = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
-    return rows.join(rooted.join(smallest, "root").select("fp", "component_id"), "fp").select(id_col, "fp", "component_id")
+    return merged(rows).join(merged(rooted).join(smallest, "root").select("fp", "component_id"), "fp").select(id_col, "fp", "component_id")
 
 
 def _rooted(docs: DataFrame, id_col: str, text_col: str, words: int, bucket: int, near_copies: bool) -> tuple[DataFrame, DataFrame]:
@@ -317,7 +318,7 @@ def _rooted(docs: DataFrame, id_col: str, text_col: str, words: int, bucket: int
     if near_copies:
         linked = linked.union(near_copy_links(rows, docs, text_col))
     star = components(linked)
-    return rows, fps.join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+    return rows, merged(fps).join(star, fps["fp"] == star["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
 
 
 def keep_one_per_class(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -327,12 +328,12 @@ def keep_one_per_class(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     fingerprint and text hash, so an id that two classes share loses neither.
     """
     rows, rooted = _rooted(docs, id_col, text_col, 3, BUCKET, True)
-    named = rows.join(rooted.select("fp", "root"), "fp").where(F.col(id_col).isNotNull())
+    named = merged(rows).join(rooted.select("fp", "root"), "fp").where(F.col(id_col).isNotNull())
     least = named.groupBy("root").agg(F.min(F.struct(F.col(id_col).alias("id"), "fp", "tid")).alias("least"))
     kept = durable(least.select(F.col("least.id").alias("_kept"), F.col("least.tid").alias("_kept_tid")), "kept-rows")
     own = [F.col(f"`{c}`") for c in docs.columns]
     tagged = docs.withColumns({"_kept": F.col(id_col), "_kept_tid": F.xxhash64(text_col)})
-    with_id = tagged.join(kept, ["_kept", "_kept_tid"], "left_semi").dropDuplicates(["_kept", "_kept_tid"]).select(*own)
+    with_id = merged(tagged).join(kept, ["_kept", "_kept_tid"], "left_semi").dropDuplicates(["_kept", "_kept_tid"]).select(*own)
     return with_id.unionByName(docs.where(F.col(id_col).isNull()))
 
 

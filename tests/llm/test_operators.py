@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from patternspark.llm import bottomk, line_dedup, packing, piece_encoding, quality, registry, sharding, simhash, toxicity, url_rules, warc
+from patternspark.storage import durable
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon phi chi psi omega".split()
@@ -633,3 +634,12 @@ def test_bytes_that_are_not_text(spark):
     model = toxicity.OrdinalModel({"abc": 9.0}, [1.0, 2.0, 3.0])
     assert toxicity.score(docs, model).count() == 3 and toxicity.drop_toxic(docs, model).count() == 3
     assert simhash.near_duplicate_classes(docs, near_copies=True).count() == 3
+
+
+def test_unmeasured_tables_are_not_broadcast(spark):
+    """Rows made from small files are many: none may pass through the driver, whatever Spark estimates."""
+    fps = durable(spark.createDataFrame([(i * 2**20,) for i in range(200)], "fp long"), "few-files")
+    assert "Broadcast" not in simhash.links(fps)._jdf.queryExecution().sparkPlan().toString()
+    docs = spark.createDataFrame([(1, "a b c d"), (2, "e f g h")], "doc_id long, text string")
+    assert "Broadcast" not in simhash.near_duplicate_classes(docs)._jdf.queryExecution().sparkPlan().toString()
+    assert "Broadcast" not in simhash.keep_one_per_class(docs)._jdf.queryExecution().sparkPlan().toString()
