@@ -281,3 +281,13 @@ def test_entry_and_registry(spark, sf):
 
     assert set(e.oracle_sql()) <= set(e.queries()) and set(driver.QUERIES) <= set(e.queries())
     assert e.entry(spark).count() > 0
+
+
+def test_rmat_queries_read_events(spark, sf):
+    """One edge for each event, drawn from its number as from any other."""
+    ids = {r[0] for r in spark.read.parquet(f"{sf}/events.parquet").select("event_id").collect()}
+    found = {tuple(r) for r in driver.QUERIES["rmat_edges_s10"](spark, sf).collect()}
+    assert {r[0] for r in found} == ids
+    few = {tuple(r) for r in rmat.edges(spark, 10).where("id < 500").collect()}
+    assert {r for r in found if r[0] < 500} == {r for r in few if r[0] in ids}
+    assert sum(r["n"] for r in driver.QUERIES["rmat_labels_s10"](spark, sf).collect()) == len(ids)
