@@ -7,7 +7,7 @@ import pytest
 
 from patternspark.functions import measures
 from patternspark.model import MOTIFS, TriplePattern, motif, variables_of
-from patternspark.plans import engine, estimator, fixpoint, join, naive, orders, reduce
+from patternspark.plans import engine, estimator, fixpoint, join, naive, orders, reduce, step
 from patternspark.plans.trace import Trace
 
 T = TriplePattern
@@ -226,5 +226,45 @@ def test_counted_intersection(spark):
 def test_hub(spark):
     triples = {(0, 1, i) for i in range(1, 3000)} | {(i, 2, 0) for i in range(1, 50)}
     trace = Trace()
-    rows = engine.answer(brute.graph(spark, triples), [T("a", 2, "b"), T("b", 1, "c")], trace=trace)
+    rows = engine.answer(brute.brute.graph(spark, triples), [T("a", 2, "b"), T("b", 1, "c")], trace=trace)
     assert rows.count() == 49 * 2999 and join.relevant([T("a", 2, "b")]) == [0]
+
+
+@pytest.mark.parametrize("ratio,block", [(32, 2), (0, 65_536)])
+def test_closing_pairs_give_the_brute_force_bag(spark, monkeypatch, ratio, block):
+    """Lists in several parts, and rows: the rows between two patterns are counted, and not made."""
+    monkeypatch.setattr(step, "LIST_RATIO", ratio)
+    monkeypatch.setattr(step, "LIST_BLOCK", block)
+    rng = random.Random(5)
+    triples = {(rng.randrange(8), p, rng.randrange(8)) for p in (1, 2, 3) for _ in range(30)} | {(i, 4, 100) for i in range(6)}
+    g = brute.graph(spark, triples)
+    bgp = [T("a", 1, "b"), T("b", 4, 100), T("b", 2, "c"), T("c", 4, 100), T("a", 3, "c")]
+    made = []
+    monkeypatch.setattr(step, "close_pair", lambda *args, run=step.close_pair: made.append(1) or run(*args))
+    want = brute.bag(brute.answers(triples, bgp), "abc")
+    trace, held = Trace(), Trace()
+    assert brute.got(naive.evaluate(g, bgp, range(5), trace), "abc") == want
+    assert [s.rows for s in trace.steps] == [len(brute.answers(triples, bgp[: n + 1])) for n in range(5)]
+    if ratio:
+        naive.evaluate(g, bgp, range(5), held, max_cells=10**9)
+        assert [(s.pos, s.m, s.motif, s.cols, s.rows) for s in trace.steps] == [(s.pos, s.m, s.motif, s.cols, s.rows) for s in held.steps]
+    assert brute.got(engine.answer(g, bgp, policy="fanout"), "abc") == want
+    assert len(made) == 2
+
+
+def test_single_sets_leave_dead_ends_in(spark):
+    """A customer that bought nothing is counted where only classes restrict, as in the SQL of the traces."""
+    triples = {(1, 1, 50), (2, 1, 50), (9, 1, 50), (1, 5, 60), (2, 5, 60), (9, 5, 61), (1, 2, 9)} | {(70 + i, 2, 80 + i) for i in range(10)}
+    bgp = [T("c", 5, 60), T("s", 5, 61), T("c", 1, "n"), T("s", 1, "n"), T("c", 2, "s")]
+    g, rows = brute.graph(spark, triples), {}
+    for restrict in (True, "single"):
+        trace = Trace()
+        assert brute.got(engine.answer(g, bgp, restrict=restrict, trace=trace), "cns") == [(1, 50, 9)]
+        rows[restrict] = {s.pattern: s.rows for s in trace.of("join")}
+    assert sum(rows["single"].values()) > sum(rows[True].values())
+
+
+def test_label_shapes_are_exact(spark):
+    """Estimates of labels of nearly the same size must not depend on sketches."""
+    triples = {(s, p, 10_000 + s % (1500 + p)) for p in (1, 2) for s in range(3000 + p)}
+    assert join.label_shapes(brute.graph(spark, triples)) == {p: (3000 + p, 3000 + p, 1500 + p) for p in (1, 2)}
