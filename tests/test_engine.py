@@ -254,7 +254,7 @@ def test_closing_pairs_give_the_brute_force_bag(spark, monkeypatch, ratio, block
 
 def test_single_sets_leave_dead_ends_in(spark):
     """A customer that bought nothing is counted where only classes restrict, as in the SQL of the traces."""
-    triples = {(1, 1, 50), (2, 1, 50), (9, 1, 50), (1, 5, 60), (2, 5, 60), (9, 5, 61), (1, 2, 9)} | {(70 + i, 2, 80 + i) for i in range(10)}
+    triples = {(1, 1, 50), (2, 1, 50), (9, 1, 50), (1, 5, 60), (2, 5, 60), (9, 5, 61), (1, 2, 9)} | {(70 + i, 2, 9) for i in range(10)}
     bgp = [T("c", 5, 60), T("s", 5, 61), T("c", 1, "n"), T("s", 1, "n"), T("c", 2, "s")]
     g, rows = brute.graph(spark, triples), {}
     for restrict in (True, "single"):
