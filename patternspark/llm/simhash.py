@@ -47,7 +47,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.step import merged, small
+from ..plans.step import BROADCAST_ROWS, merged
 from ..storage import discard, durable
 from .batches import map_texts
 from .shingles import shingle_hashes, word_hashes
@@ -233,9 +233,9 @@ def near_copy_links(rows: DataFrame, docs: DataFrame, text_col: str) -> DataFram
     members = durable(merged(keyed).join(shared, "key"), "band-members")
     own = durable(merged(members.groupBy("tid").agg(F.sum(F.col("met") - 1).alias("known"))).join(texts, "tid"), "candidate-sketches")
     # The text moves for candidates alone; their ids are broadcast only if their counted rows are few.
-    ids, count = own.select("tid"), own.count()
+    ids = F.broadcast(own.select("tid")) if own.count() <= BROADCAST_ROWS else merged(own.select("tid"))
     bodies = docs.select(F.xxhash64(text_col).alias("tid"), F.col(text_col).cast("binary").alias("raw"))
-    bodies = durable(bodies.join(small(ids, count), "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
+    bodies = durable(bodies.join(ids, "tid", "left_semi").dropDuplicates(["tid"]), "candidate-texts")
     common = merged(own).join(lone_shingles(bodies), "tid", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0)))
     alive = durable(common.where(f"100 * c >= {NEAR_PERCENT} * n").drop("lone"), "near-candidates")
     placed = merged(members.select("key", "tid")).join(alive, "tid")

@@ -643,3 +643,20 @@ def test_unmeasured_tables_are_not_broadcast(spark):
     docs = spark.createDataFrame([(1, "a b c d"), (2, "e f g h")], "doc_id long, text string")
     assert "Broadcast" not in simhash.near_duplicate_classes(docs)._jdf.queryExecution().sparkPlan().toString()
     assert "Broadcast" not in simhash.keep_one_per_class(docs)._jdf.queryExecution().sparkPlan().toString()
+
+
+def test_many_candidates_are_not_broadcast(spark, monkeypatch):
+    """Above the limit of counted rows no table of the near-copy stage passes through the driver, and the result is the same."""
+    words = [f"w{i}" for i in range(60)]
+    rows = [(i, " ".join([*words[:-1], f"end{i}"])) for i in range(3)] + [(9, "e f g h")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    plans = []
+
+    def recorded(df, name="table"):
+        plans.append(df._jdf.queryExecution().sparkPlan().toString())
+        return durable(df, name)
+
+    monkeypatch.setattr(simhash, "durable", recorded)
+    monkeypatch.setattr(simhash, "BROADCAST_ROWS", 2, raising=False)
+    assert sorted(r.doc_id for r in simhash.keep_one_per_class(docs).collect()) == [0, 9]
+    assert len(plans) > 10 and not any("Broadcast" in p for p in plans)
